@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, packing, sharding
+from . import forest, mixing, packing, sharding
 from .common import table
 
 
@@ -27,5 +27,9 @@ def op10_systematic_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_plan(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "source", "taken_copies")
 
 
-QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op9_vector_packing, op10_systematic_mixing)}
+def op5_projection_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return forest.link_vectors(table(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op5_projection_forest, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
