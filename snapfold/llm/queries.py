@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import forest, mixing, packing, sharding, suffixes
+from . import dartminhash, forest, mixing, packing, sharding, suffixes
 from .common import table
 
 
@@ -35,5 +35,9 @@ def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.dedup_digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op5_projection_forest, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
+def op4_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dartminhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
