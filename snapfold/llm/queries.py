@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import dartminhash, forest, mixing, packing, sharding, suffixes
+from . import dartminhash, forest, mixing, packing, robust_rules, sharding, suffixes
 from .common import table
 
 
@@ -39,5 +39,9 @@ def op4_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dartminhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
+def op7_robust_outliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return robust_rules.judge(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
