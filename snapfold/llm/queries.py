@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import dartminhash, forest, mixing, packing, robust_rules, sharding, suffixes
+from . import dartminhash, forest, mixing, packing, quality_bayes, robust_rules, sharding, suffixes
 from .common import table
 
 
@@ -43,5 +43,10 @@ def op7_robust_outliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return robust_rules.judge(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
+def op2_hierarchical_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents have no address: their source is the host, their language the path below it."""
+    return quality_bayes.score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), F.col("source"), F.col("lang"))
+
+
+QUERIES = {f.__name__: f for f in (op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
