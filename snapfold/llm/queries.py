@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import dartminhash, forest, mixing, packing, quality_bayes, robust_rules, sharding, suffixes
+from . import dartminhash, forest, mixing, mixing_model, packing, quality_bayes, robust_rules, sharding, suffixes
 from .common import table
 
 
@@ -48,5 +48,9 @@ def op2_hierarchical_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_bayes.score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), F.col("source"), F.col("lang"))
 
 
-QUERIES = {f.__name__: f for f in (op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
+def op6_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing_model.score_texts(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op6_context_mixing, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
