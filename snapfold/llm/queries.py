@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import dartminhash, forest, mixing, mixing_model, packing, quality_bayes, robust_rules, sharding, suffixes
+from . import chaining, dartminhash, forest, mixing, mixing_model, packing, quality_bayes, robust_rules, sharding, suffixes
 from .common import table
 
 
@@ -52,5 +52,9 @@ def op6_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing_model.score_texts(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op6_context_mixing, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
+def op1_collinear_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chaining.fuzzy_passages(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_collinear_chains, op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op6_context_mixing, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
 ORACLES: dict[str, str] = {}
