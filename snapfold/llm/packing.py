@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -24,8 +25,9 @@ from pyspark.sql import functions as F
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long"
 END_ID = 1
+END = END_ID.to_bytes(4, "little")
 #: Words kept with their ids in a worker. Only a cache: other words are encoded anew.
-CACHED_WORDS = 200_000
+CACHED_WORDS = 700_000
 
 
 @dataclass(frozen=True)
@@ -67,35 +69,31 @@ def dot_product_bins(demand: np.ndarray, limits: Limits) -> list[list[int]]:
 
 def fill_by_cutting(bins: list[list[tuple]], limits: Limits) -> list[list[tuple]]:
     """Move (cuts of) pieces (doc, start, length, loss_from) of the emptiest bins into what others have left."""
-    def used(b):
-        return sum(p[2] for p in b)
-
-    def loss(b):
-        return sum(loss_of(p[1], p[2], p[3]) for p in b)
-
-    order = sorted(bins, key=lambda b: -used(b))
+    order = sorted(([sum(p[2] for p in b), sum(loss_of(*p[1:]) for p in b), b] for b in bins), key=lambda x: -x[0])
     lo, hi = 0, len(order) - 1
     while lo < hi:
-        into, donor = order[lo], order[hi]
-        free, free_loss = limits.tokens - used(into), limits.loss_tokens - loss(into)
+        used, loss, into = order[lo]
+        donor = order[hi]
+        free, free_loss = limits.tokens - used, limits.loss_tokens - loss
         if free <= 0 or free_loss <= 0 or len(into) >= limits.segments:
             lo += 1
             continue
-        if not donor:
+        if not donor[2]:
             hi -= 1
             continue
-        doc, start, length, loss_from = donor.pop()
+        doc, start, length, loss_from = donor[2].pop()
         take = min(free, length)
-        while take and loss_of(start + length - take, take, loss_from) > free_loss:
-            take -= 1
+        take -= max(0, loss_of(start + length - take, take, loss_from) - free_loss)
         if take <= 0:
-            donor.append((doc, start, length, loss_from))
+            donor[2].append((doc, start, length, loss_from))
             lo += 1
             continue
+        moved = loss_of(start + length - take, take, loss_from)
         into.append((doc, start + length - take, take, loss_from))
+        order[lo][0], order[lo][1], donor[0], donor[1] = used + take, loss + moved, donor[0] - take, donor[1] - moved
         if take < length:
-            donor.append((doc, start, length - take, loss_from))
-    return [b for b in order if b]
+            donor[2].append((doc, start, length - take, loss_from))
+    return [b for _, _, b in order if b]
 
 
 def loss_of(start: int, length: int, loss_from: int) -> int:
@@ -103,32 +101,65 @@ def loss_of(start: int, length: int, loss_from: int) -> int:
     return max(0, start + length - max(start, loss_from))
 
 
-class WordEncoder:
-    """Ids of whole texts by a public tokenizer whose words are the pieces between white space."""
+def byte_chars() -> list[str]:
+    """The character that stands for each byte in a byte-level vocabulary: printable ones for themselves, the others from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    spare = iter(range(256, 512))
+    return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
+
+
+BYTE_CHARS = byte_chars()
+#: ASCII marks that no contraction begins with.
+MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+
+
+class WordEncoder(dict):
+    """Ids of whole texts by a public tokenizer whose words are the pieces between white space: word -> bytes of its ids.
+
+    Words of Latin letters, perhaps with marks behind them, go to the model at once: nothing but their case is normalized, and they split
+    before the marks. All others take the tokenizer's whole path.
+    """
+
+    held: dict[str, WordEncoder] = {}  # noqa: RUF012
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known = Tokenizer.from_file(path), {}
+        super().__init__()
+        self.tokenizer, self.tails = Tokenizer.from_file(path), {"": b""}
+        self.model = self.tokenizer.model
+
+    @classmethod
+    def of(cls, path: str) -> WordEncoder:
+        """One for all tasks of a worker, so that its words are kept from task to task."""
+        if path not in cls.held:
+            cls.held[path] = cls(path)
+        return cls.held[path]
+
+    def whole(self, text: str) -> bytes:
+        return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def __missing__(self, word: bytes) -> bytes:
+        text = word.decode("utf-8", "replace")
+        core = text.rstrip(MARKS)
+        if core.isalpha() and (core.isascii() or max(core) < "\u0250" and "\u0130" not in core):
+            tail, core = text[len(core) :], core.lower()
+            plain = core if core.isascii() else "".join(map(BYTE_CHARS.__getitem__, core.encode()))
+            ids = array("I", [t.id for t in self.model.tokenize(plain)]).tobytes()
+            if tail:
+                if tail not in self.tails:
+                    self.tails[tail] = self.whole(tail)
+                ids += self.tails[tail]
+        else:
+            ids = self.whole(text)
+        if len(self) < CACHED_WORDS:
+            self[word] = ids
+        return ids
 
     def encode(self, texts: list[bytes | None]) -> list[np.ndarray]:
-        known, own = self.known, {}
-        split = [t.split() if t else [] for t in texts]
-        new = {w for words in split for w in words if w not in known}
-        if new:
-            listed = list(new)
-            got = self.tokenizer.encode_batch([w.decode("utf-8", "replace") for w in listed], add_special_tokens=False)
-            own = {w: e.ids for w, e in zip(listed, got, strict=True)}
-            for w in listed[: max(0, CACHED_WORDS - len(known))]:
-                known[w] = own[w]
-        out = []
-        for words in split:
-            ids: list[int] = []
-            for w in words:
-                ids.extend(known.get(w) or own.get(w, ()))
-            out.append(np.array([*ids, END_ID], "<u4"))
-        return out
+        get = self.__getitem__
+        return [np.frombuffer(b"".join([*map(get, t.split() if t else ()), END]), "<u4") for t in texts]
 
 
 def pack_rows(rows: Iterator[tuple], limits: Limits, first_sequence: int, cut: bool = True) -> Iterator[tuple]:
@@ -179,7 +210,7 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        encoder, schema = WordEncoder(tokenizer_path), pa.schema([(x.split()[0], pa.int64()) for x in PIECES.split(", ")])
+        encoder, schema = WordEncoder.of(tokenizer_path), pa.schema([(x.split()[0], pa.int64()) for x in PIECES.split(", ")])
 
         def each():
             for batch in batches:
