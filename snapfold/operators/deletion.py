@@ -30,7 +30,7 @@ def summarise(recipe: DataFrame, z: int, j: int) -> DataFrame:
     """vm_id, version, bucket, bits: the same as bitmaps of 4 KB; z is a multiple of 32 768."""
     if z % BUCKET_BITS:
         raise ValueError(f"z must be a multiple of {BUCKET_BITS}")
-    bits = private(recipe).select("vm_id", "version", (F.explode(bloom_bits(F.col("fp"), z, j)) + 1).alias("id"))
+    bits = private(recipe).select("vm_id", "version", F.explode(bloom_bits(F.col("fp"), z, j)).alias("_b")).withColumn("id", F.col("_b") + 1)
     return bits.groupBy("vm_id", "version", F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("bits"))
 
 
@@ -41,7 +41,7 @@ def merge_summaries(summaries: DataFrame) -> DataFrame:
 
 def passing(chunks: DataFrame, merged: DataFrame, z: int, j: int) -> DataFrame:
     """chunks (vm_id, fp, ...) with passes: all their bits are set in the VM's merged summary (false where there is none)."""
-    asked = chunks.select("vm_id", "fp", (F.explode(bloom_bits(F.col("fp"), z, j)) + 1).alias("_id")).withColumn("bucket", F.bitmap_bucket_number("_id")).withColumn("_at", F.bitmap_bit_position("_id"))
+    asked = chunks.select("vm_id", "fp", F.explode(bloom_bits(F.col("fp"), z, j)).alias("_b")).withColumn("_id", F.col("_b") + 1).withColumn("bucket", F.bitmap_bucket_number("_id")).withColumn("_at", F.bitmap_bit_position("_id"))
     byte = F.expr("cast(conv(hex(substring(bits, cast(_at div 8 as int) + 1, 1)), 16, 10) as bigint)")
     is_set = F.coalesce(F.getbit(byte, F.col("_at").cast("int") % 8) == 1, F.lit(False))
     verdict = asked.join(merged, ["vm_id", "bucket"], "left").groupBy("vm_id", "fp").agg(F.bool_and(is_set).alias("passes"))
