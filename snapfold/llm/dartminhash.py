@@ -37,6 +37,11 @@ class NearSettings:
     rows: int = 5
     #: Weight of a shingle: 'one' (plain Jaccard) or 'count' (its number in the text).
     weights: str = "one"
+    #: Rounds of stars before all pairs of what they leave apart.
+    star_rounds: int = 1
+    #: Buckets up to this size are compared by joined pairs, larger ones in blocks of so many texts.
+    pair_bucket: int = 8
+    block: int = 384
     seed: int = 11
 
 
@@ -190,21 +195,33 @@ def near_duplicates(docs: DataFrame, settings: NearSettings = NearSettings()) ->
                 yield pa.record_batch([ids, lists], names=["doc_id", "bands"])
 
     signed = materialize(docs.filter("doc_id is not null").select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("t")).mapInArrow(sign, f"doc_id {id_type}, bands array<long>").join(reps.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi"), "bands")
-    members = signed.select(F.col("doc_id").alias("id"), F.explode("bands").alias("band"))
-    least = members.groupBy("band").agg(F.min("id").alias("least"), F.count("*").alias("n")).filter("n > 1").select("band", "least")
-    held = materialize(members.join(least, "band").select("band", "id", "least"), "buckets")
-
-    stars = held.filter("id <> least").select(F.col("least").alias("a"), F.col("id").alias("b")).distinct()
-    links = verified(docs, stars, s)
-    reach = connected_components(links)
-    # what is left: buckets whose texts are in several components
-    placed = held.join(reach.select(F.col("node").alias("id"), "component"), "id", "left").select("band", "id", F.coalesce("component", "id").alias("component"))
-    mixed = placed.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n")).filter("lo <> hi and n > 2").select("band")
-    open_rows = materialize(placed.join(mixed, "band", "left_semi"), "mixed")
-    left, right = open_rows.select("band", F.col("id").alias("a"), F.col("component").alias("ca")), open_rows.select("band", F.col("id").alias("b"), F.col("component").alias("cb"))
-    pairs = left.join(right, "band").filter("a < b and ca <> cb").select("a", "b").distinct().join(stars, ["a", "b"], "left_anti")
-    more = verified(docs, pairs, s)
-    reach = connected_components(links.union(more))
+    members = materialize(signed.select(F.col("doc_id").alias("id"), F.explode("bands").alias("band")), "members")
+    crowded = members.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1").select("band")
+    held = materialize(members.join(crowded, "band", "left_semi"), "buckets")
+
+    # each bucket's leader is the one with the least hash of text and bucket: a group of near copies that shares many buckets has as many leaders,
+    # so texts that are not similar enough to one of them are linked through others
+    links, reach = None, held.select(F.col("id").alias("node"), F.col("id").alias("component")).limit(0)
+    left = held.withColumn("component", F.col("id"))
+    tried = None
+    for _ in range(s.star_rounds):
+        chosen = left.groupBy("band").agg(F.min_by(F.struct("id", "component"), F.xxhash64("id", "band", "component")).alias("leader"))
+        stars = left.join(chosen, "band").filter("component <> leader.component").select(F.least("id", "leader.id").alias("a"), F.greatest("id", "leader.id").alias("b")).distinct()
+        stars = materialize(stars if tried is None else stars.join(tried, ["a", "b"], "left_anti"), "pairs")
+        tried = stars if tried is None else tried.union(stars)
+        found = verified(docs, stars, s)
+        links = found if links is None else links.union(found)
+        reach = connected_components(links)
+        left = materialize(_mixed(held, reach), "mixed")
+    # what is left are buckets that still hold several components: small ones give their pairs, large ones are compared block by block in place
+    sizes = left.groupBy("band").agg(F.count("*").alias("n"))
+    small = left.join(sizes.filter(F.col("n") <= s.pair_bucket).select("band"), "band", "left_semi")
+    one, other = small.select("band", F.col("id").alias("a"), F.col("component").alias("ca")), small.select("band", F.col("id").alias("b"), F.col("component").alias("cb"))
+    pairs = materialize(one.join(other, "band").filter("a < b and ca <> cb").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti"), "pairs")
+    large = left.join(sizes.filter(F.col("n") > s.pair_bucket), "band")
+    more = materialize(verified(docs, pairs, s).union(block_links(docs, large, signed, s)), "near")
+    if more.limit(1).count():
+        reach = connected_components(links.union(more))
 
     table = reps.select(F.col("class").alias("_class"), "rep").join(reach.withColumnRenamed("node", "rep"), "rep", "left").select("_class", "rep", F.coalesce("component", "rep").alias("component"))
     every = docs.select("doc_id", F.when(F.col("doc_id").isNotNull(), text_class()).alias("class"))
@@ -213,10 +230,75 @@ def near_duplicates(docs: DataFrame, settings: NearSettings = NearSettings()) ->
     return out.select("doc_id", F.coalesce("rep", "doc_id").alias("class_rep"), component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
-def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
-    """The pairs (a, b) of doc_ids whose shingles are similar enough; only the texts of candidates are read again and moved."""
-    pairs = materialize(pairs, "pairs")
-    wanted = materialize(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "wanted")
+def _mixed(held: DataFrame, reach: DataFrame) -> DataFrame:
+    """band, id, component of the buckets whose texts are in several components."""
+    placed = held.join(reach.select(F.col("node").alias("id"), "component"), "id", "left").select("band", "id", F.coalesce("component", "id").alias("component"))
+    mixed = placed.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo <> hi").select("band")
+    return placed.join(mixed, "band", "left_semi")
+
+
+def shared_counts(sets: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all pairwise intersections, by products of 0/1 blocks of columns."""
+    owner = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    names, column, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    keep = count[column] > 1
+    owner, column = owner[keep], (np.cumsum(count > 1) - 1)[column[keep]]
+    out = np.zeros((len(sets), len(sets)), np.float32)
+    order = np.argsort(column, kind="stable")
+    owner, column = owner[order], column[order]
+    for lo in range(0, int(column[-1]) + 1 if len(column) else 0, 4096):
+        part = slice(*np.searchsorted(column, [lo, lo + 4096]))
+        m = np.zeros((len(sets), 4096), np.float32)
+        m[owner[part], column[part] - lo] = 1
+        out += m @ m.T
+    return out
+
+
+def block_links(docs: DataFrame, large: DataFrame, signed: DataFrame, s: NearSettings) -> DataFrame:
+    """a, b: a spanning star of the links between texts of a bucket that are in different components.
+
+    A bucket of n texts is dealt into blocks; each pair of blocks is one task's work. Nothing is emitted for pairs that aren't linked, and a pair
+    is looked at in the first bucket that it shares only.
+    """
+    id_type = dict(docs.dtypes)["doc_id"]
+    elements = element_sets(docs, large.select(F.col("id").alias("doc_id")).distinct(), s)
+    blocks = F.ceil(F.col("n") / F.lit(s.block)).cast("int")
+    dealt = large.withColumn("_m", blocks).withColumn("_own", F.pmod(F.xxhash64("id"), F.col("_m")).cast("int")).withColumn("_with", F.explode(F.sequence(F.lit(0), F.col("_m") - 1)))
+    keyed = dealt.select("band", F.least("_own", "_with").alias("lo"), F.greatest("_own", "_with").alias("hi"), "id", "component")
+    full = keyed.join(elements, "id").join(signed.select(F.col("doc_id").alias("id"), "bands"), "id")
+
+    def compare(t: pa.Table) -> pa.Table:
+        band = t.column("band")[0].as_py()
+        ids, component = t.column("id").to_numpy(), t.column("component").to_numpy()
+        order = np.argsort(ids, kind="stable")
+        ids, component = ids[order], component[order]
+        sets = [np.frombuffer(x, np.uint64) for x in t.column("elements").take(pa.array(order)).to_pylist()]
+        bands = np.array(t.column("bands").take(pa.array(order)).to_pylist())
+        size = np.array([len(x) for x in sets], np.float32)
+        both = shared_counts(sets)
+        near = both >= (s.similarity - 1e-12) * (size[:, None] + size[None, :] - both)
+        near &= component[:, None] != component[None, :]
+        i, j = np.nonzero(np.triu(near, 1))
+        first = bands[i, (bands[i] == bands[j]).argmax(axis=1)] == band if len(i) else np.zeros(0, bool)
+        i, j = i[first], j[first]
+        label = np.arange(len(ids))
+        while len(i):
+            least = label.copy()
+            np.minimum.at(least, i, label[j])
+            np.minimum.at(least, j, label[i])
+            least = least[least]
+            if (least == label).all():
+                break
+            label = least
+        moved = label < np.arange(len(ids))
+        return pa.table({"a": pa.array(ids[label[moved]]), "b": pa.array(ids[moved])})
+
+    return full.select("band", "lo", "hi", "id", "component", "elements", "bands").groupBy("band", "lo", "hi").applyInArrow(compare, f"a {id_type}, b {id_type}")
+
+
+def element_sets(docs: DataFrame, wanted: DataFrame, s: NearSettings) -> DataFrame:
+    """id, elements (sorted hashes as bytes) of the wanted doc_ids: only their texts are moved."""
+    wanted = materialize(wanted, "wanted")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -236,7 +318,13 @@ def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
 
     id_type = dict(docs.dtypes)["doc_id"]
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("t")).join(wanted, "doc_id", "left_semi")
-    elements = materialize(texts.mapInArrow(sets, f"id {id_type}, elements binary").dropDuplicates(["id"]), "elements")
+    return materialize(texts.mapInArrow(sets, f"id {id_type}, elements binary").dropDuplicates(["id"]), "elements")
+
+
+def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
+    """The pairs (a, b) of doc_ids whose shingles are similar enough; only the texts of candidates are read again and moved."""
+    wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()
+    id_type, elements = dict(docs.dtypes)["doc_id"], element_sets(docs, wanted, s)
     sized = pairs.join(elements.select(F.col("id").alias("a"), F.col("elements").alias("ea")), "a").join(elements.select(F.col("id").alias("b"), F.col("elements").alias("eb")), "b")
     na, nb = F.octet_length("ea"), F.octet_length("eb")
     near = sized.filter(F.least(na, nb) >= s.similarity * F.greatest(na, nb))
