@@ -118,12 +118,12 @@ q("q_unpivot", "SELECT p_partkey, 'size' AS metric, CAST(p_size AS DOUBLE) AS va
 
 # ---------------------------------------------------------------- windows, order, sets
 
-_W = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+_W = lambda: Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
 q("q_window_rank", "SELECT c_custkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS nt, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey)",
-  lambda s, d: T(s, d, "customer").select("c_custkey", F.row_number().over(_W).alias("rn"), F.rank().over(_W).alias("rk"), F.dense_rank().over(_W).alias("dr"), F.ntile(4).over(_W).alias("nt"), F.round(F.percent_rank().over(_W), 6).alias("pr"), F.round(F.cume_dist().over(_W), 6).alias("cd")))
-_E = Window.partitionBy("user_id").orderBy("ts", "event_id")
+  lambda s, d: T(s, d, "customer").select("c_custkey", F.row_number().over(_W()).alias("rn"), F.rank().over(_W()).alias("rk"), F.dense_rank().over(_W()).alias("dr"), F.ntile(4).over(_W()).alias("nt"), F.round(F.percent_rank().over(_W()), 6).alias("pr"), F.round(F.cume_dist().over(_W()), 6).alias("cd")))
+_E = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
 q("q_window_lag", "SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after, first_value(event_id) OVER w AS opened, nth_value(event_id, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)",
-  lambda s, d: T(s, d, "events").select("event_id", F.lag("event_type").over(_E).alias("before"), F.lead("event_type").over(_E).alias("after"), F.first("event_id").over(_E).alias("opened"), F.nth_value("event_id", 2).over(_E.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("second")))
+  lambda s, d: T(s, d, "events").select("event_id", F.lag("event_type").over(_E()).alias("before"), F.lead("event_type").over(_E()).alias("after"), F.first("event_id").over(_E()).alias("opened"), F.nth_value("event_id", 2).over(_E().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("second")))
 q("q_window_running", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS so_far, round(avg(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS near FROM orders",
   lambda s, d: T(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)), 2).alias("so_far"), F.round(F.avg("o_totalprice").over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(-2, 0)), 4).alias("near")))
 q("q_window_range", "SELECT day, n, CAST(sum(n) OVER (ORDER BY day RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS BIGINT) AS week FROM (SELECT CAST(datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS INTEGER) AS day, count(*) AS n FROM events GROUP BY 1)",
