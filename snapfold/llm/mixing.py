@@ -81,9 +81,7 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     doc_id is the key of a document here: rows that share a doc_id (also null) are taken as often as their own plan row says only
     if they are equal; the plan is computed on the full rows, so no join by key is needed.
     """
-    columns = docs.columns
-    sized = docs.withColumn("size", n_words("text"))
-    own = sized.select(F.struct(*[F.col(c) for c in columns]).alias("_row"), "doc_id", "source", "size")
+    own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), "doc_id", "source", n_words("text").alias("size"))
     targets = source_targets(docs.select("source", n_words("text").alias("size")).groupBy("source").agg(F.sum("size").alias("source_size")), options.get("pattern", PATTERN), options.get("share", 1.5), options.get("most", 2.0))
     taken = copies(own, targets, options.get("seed", "mix"), int(options.get("most", 2.0))).filter("taken_copies > 0")
     return taken.select("_row", F.explode(F.sequence(F.lit(1), F.col("taken_copies"))).alias("_copy")).select("_row.*")
