@@ -102,9 +102,9 @@ def q_size_skew(spark, d):
 HOURS = "9.6e9 / 60e6 / 3600"
 
 
-def _sim_sql(fleet: str, k: int, order: str = "b, vm_id, s") -> str:
+def _sim_sql(fleet: str, k: int, order: str = "lead, vm_id, s") -> str:
     return f"""WITH {_fleet_sql(fleet)}, m AS (SELECT avg(vm_bytes) AS mean FROM f_{fleet}), v AS (SELECT *, vm_bytes / mean * ({HOURS}) AS hours, CAST(floor(mean) AS BIGINT) AS cut FROM f_{fleet}, m),
-  n AS (SELECT *, CASE WHEN vm_bytes > cut THEN CAST(ceil(vm_bytes::DOUBLE / cut) AS BIGINT) ELSE 1 END AS n FROM v), sl AS (SELECT vm_id, s, machine_id, CASE WHEN n = 1 THEN vm_bytes ELSE least(cut, vm_bytes - cut * s) END AS b, hours / vm_bytes AS per FROM n, range(0, 1000) AS r(s) WHERE s < n),
+  n AS (SELECT *, CASE WHEN vm_bytes > cut THEN CAST(ceil(vm_bytes::DOUBLE / cut) AS BIGINT) ELSE 1 END AS n FROM v), sl AS (SELECT vm_id, s, machine_id, CASE WHEN n = 1 THEN vm_bytes ELSE least(cut, vm_bytes - cut * s) END AS b, CASE WHEN n = 1 THEN vm_bytes ELSE cut END AS lead, hours / vm_bytes AS per FROM n, range(0, 1000) AS r(s) WHERE s < n),
   ro AS (SELECT *, ntile({k}) OVER (PARTITION BY machine_id ORDER BY {order}) AS rn FROM sl), c AS (SELECT sum(b * per) / count(DISTINCT machine_id) * 0.042 AS c FROM ro), w AS (SELECT machine_id, rn, sum(b * per) * 2 + any_value(c) AS w FROM ro, c GROUP BY 1, 2),
   e AS (SELECT machine_id, rn, w, sum(w) OVER (PARTITION BY machine_id ORDER BY rn ROWS UNBOUNDED PRECEDING) AS e FROM w), x AS (SELECT vm_id, max(e) - min(e - w) AS own, max(e) AS fin FROM ro JOIN e USING (machine_id, rn) GROUP BY 1)"""
 
@@ -139,7 +139,7 @@ def q_k_sweep(spark, d):
     return reduce(DataFrame.union, [simulate.collaborative(f, k).select("k", *[F.round(c, 6).alias(c) for c in ("span", "per_vm", "since_start")]) for k in KS])
 
 
-@reg.add(" UNION ALL ".join(f"SELECT * FROM ({_sim_sql('skew20_625', 12, by)} SELECT '{o}' AS order_by, round(max(fin), 6) AS span, round(avg(own), 6) AS per_vm, round(avg(fin), 6) AS since_start FROM x)" for o, by in (("small_first", "b, vm_id, s"), ("large_first", "b DESC, vm_id, s"), ("fifo", "vm_id, s"))))
+@reg.add(" UNION ALL ".join(f"SELECT * FROM ({_sim_sql('skew20_625', 12, by)} SELECT '{o}' AS order_by, round(max(fin), 6) AS span, round(avg(own), 6) AS per_vm, round(avg(fin), 6) AS since_start FROM x)" for o, by in (("small_first", "lead, vm_id, s"), ("large_first", "lead DESC, vm_id, s"), ("fifo", "vm_id, s"))))
 def q_order_ablation(spark, d):
     f = tables.fleet(spark, d, *FLEETS["skew20_625"])
     return reduce(DataFrame.union, [simulate.collaborative(f, 12, order=o).select(F.lit(o).alias("order_by"), *[F.round(c, 6).alias(c) for c in ("span", "per_vm", "since_start")]) for o in ("small_first", "large_first", "fifo")])

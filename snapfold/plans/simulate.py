@@ -64,7 +64,9 @@ def collaborative(fleet: DataFrame, k: int, s: Setting = Setting(), order: str =
         slices = rounds.split_large(fleet).join(one, "vm_id").select("vm_id", "sub_vm", "machine_id", F.col("slice_bytes").alias("vm_bytes"), (F.col("slice_bytes") * F.col("_per")).alias("hours"))
     else:
         slices = v.withColumn("sub_vm", F.lit(0))
-    by = {"small_first": [F.col("vm_bytes"), F.col("vm_id"), F.col("sub_vm")], "large_first": [F.desc("vm_bytes"), F.col("vm_id"), F.col("sub_vm")], "fifo": [F.col("vm_id"), F.col("sub_vm")]}[order]
+    # the slices of a VM stay together: it counts with its largest slice
+    slices = slices.withColumn("_lead", F.max("vm_bytes").over(Window.partitionBy("vm_id")))
+    by = {"small_first": [F.col("_lead"), F.col("vm_id"), F.col("sub_vm")], "large_first": [F.desc("_lead"), F.col("vm_id"), F.col("sub_vm")], "fifo": [F.col("vm_id"), F.col("sub_vm")]}[order]
     dealt = slices.withColumn("round_no", F.ntile(k).over(Window.partitionBy("machine_id").orderBy(*by)))
     mean_machine = dealt.agg((F.sum("hours") / F.countDistinct("machine_id") * F.lit(s.index_share)).alias("_c"))
     work = dealt.groupBy("machine_id", "round_no").agg((F.sum("hours") * 2).alias("_w")).crossJoin(F.broadcast(mean_machine)).withColumn("_w", F.col("_w") + F.col("_c"))
