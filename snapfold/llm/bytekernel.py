@@ -5,6 +5,9 @@ Texts come as Arrow binary columns and are cut into chunks of whole texts, so me
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,7 +15,7 @@ import pyarrow as pa
 
 #: Any odd multiplier gives an exact rolling hash modulo 2**64; this one is the 64-bit golden ratio, made odd.
 BASE = np.uint64(0x9E3779B97F4A7C15)
-CHUNK = 1 << 21
+CHUNK = 1 << 20
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -120,6 +123,23 @@ def sliding_argmin(keys: np.ndarray, width: int) -> np.ndarray:
     return (np.minimum(back[:n], ahead[width - 1 : width - 1 + n]) & np.uint64(0xFFFFFF)).astype(np.int64)
 
 
+def tidied(run):
+    """A batch function that gives a worker's unused memory back when it ends: workers live on and share their executor's memory."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            if len(POWERS.up) > 2 * CHUNK + 2:
+                POWERS.__init__()
+            pa.default_memory_pool().release_unused()
+            gc.collect()
+            with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return whole
+
+
 def column_of(batch: pa.RecordBatch, name: str) -> pa.Array:
     return batch.column(batch.schema.get_field_index(name))
 

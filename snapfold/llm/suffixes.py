@@ -24,16 +24,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .bytekernel import chunks, longs, sliding_argmin
+from .bytekernel import chunks, longs, mix64, sliding_argmin, tidied
 from .common import materialize
 
 LENGTH = 100
 SEED = 32
 #: A perfect difference set modulo 31 (order 5); each residue is a difference of two of its members.
 PERIOD, COVER = 31, (0, 1, 3, 8, 12, 18)
+#: Contexts that one block sorts.
+BLOCK = 6000
 NULL_ID = -(1 << 63)
-#: Tables up to this size, as counted in the written table, are sent to every executor; larger ones are joined by shuffle.
-BROADCAST_BYTES = 48 << 20
 
 
 def doc_key(column: str = "doc_id") -> Column:
@@ -70,7 +70,7 @@ def anchor_rows(docs: DataFrame, length: int, seed: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy()
-            for chunk in chunks(batch.column(1), 1 << 22):
+            for chunk in chunks(batch.column(1)):
                 h, text, first, last, at = anchors(chunk, length, seed)
                 packed = pack(first - chunk.begin[text], at - first, last - first + 1)
                 doc = ids[chunk.first + text]
@@ -84,7 +84,7 @@ def anchor_rows(docs: DataFrame, length: int, seed: int) -> DataFrame:
                 salt = np.where(fresh, 0, 1 + (packed & 0xFFFF))
                 yield pa.record_batch([longs(h), longs(salt), pa.array(doc), longs(packed), pa.array(repeated)], names=["hash", "salt", "doc", "packed", "again"])
 
-    return docs.select(doc_key().alias("doc"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text")).mapInArrow(run, "hash long, salt long, doc long, packed long, again boolean")
+    return docs.select(doc_key().alias("doc"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text")).mapInArrow(tidied(run), "hash long, salt long, doc long, packed long, again boolean")
 
 
 def repeated_anchors(docs: DataFrame, length: int, seed: int) -> DataFrame:
@@ -96,21 +96,17 @@ def repeated_anchors(docs: DataFrame, length: int, seed: int) -> DataFrame:
     return rows.withColumn("_n", seen).filter("again or (salt = 0 and _n > 1)").groupBy("doc").agg(F.collect_list("packed").alias("anchors"))
 
 
-def is_small(df: DataFrame, bytes_of: Column) -> bool:
-    return (df.agg(F.sum(bytes_of)).first()[0] or 0) <= BROADCAST_BYTES
-
-
-def contexts(docs: DataFrame, found: DataFrame, length: int, seed: int, small: bool) -> DataFrame:
+def contexts(docs: DataFrame, found: DataFrame, length: int, seed: int) -> DataFrame:
     """hash, doc, first, back, count, context, span_end: one row for each repeated anchor; of equal contexts in a batch the later ones come without bytes: they go."""
     texts = docs.select(doc_key().alias("doc"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text"))
-    joined = texts.join(F.broadcast(found) if small else found, "doc")
+    joined = texts.join(found.hint("merge"), "doc")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["hash", "doc", "first", "back", "count", "context"]
         for whole in batches:
             lo, sizes = 0, np.diff(np.frombuffer(whole.column(1).cast(pa.large_binary()).buffers()[1], np.int64)[whole.column(1).offset : whole.column(1).offset + whole.num_rows + 1]) if whole.num_rows else np.zeros(0)
             while lo < whole.num_rows:
-                hi = max(lo + 1, int(np.searchsorted(np.cumsum(sizes[lo:]), 8 << 20)) + lo)
+                hi = max(lo + 1, int(np.searchsorted(np.cumsum(sizes[lo:]), 2 << 20)) + lo)
                 yield one(whole.slice(lo, hi - lo), names)
                 lo = hi
 
@@ -137,7 +133,7 @@ def contexts(docs: DataFrame, found: DataFrame, length: int, seed: int, small: b
         columns = list(zip(*rows, strict=True)) if rows else [()] * 5
         return pa.record_batch([pa.array(keys, pa.int64()), *[pa.array(c, pa.int64()) for c in columns[:4]], pa.array(columns[4], pa.binary())], names=names)
 
-    return joined.mapInArrow(run, "hash long, doc long, first long, back long, count long, context binary")
+    return joined.mapInArrow(tidied(run), "hash long, doc long, first long, back long, count long, context binary")
 
 
 def dense(*keys: np.ndarray) -> np.ndarray:
@@ -160,9 +156,11 @@ def words_at(flat: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
-def later_windows(group: np.ndarray, back: np.ndarray, count: np.ndarray, doc: np.ndarray, first: np.ndarray, texts: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray]:
+def later_windows(group: np.ndarray, back: np.ndarray, count: np.ndarray, doc: np.ndarray, first: np.ndarray, texts: list[bytes], length: int, part: tuple[int, int] = (0, 1)) -> tuple[np.ndarray, np.ndarray]:
     """(context, window) of all windows of the contexts of some groups that aren't the first of their equals.
 
+    part (i, n): only the buckets whose distance from the anchor is i modulo n.
+
     Layout: every context in a row of whole periods, its anchor at the same place in each row, so a bucket (group, distance from the anchor) has one residue.
     """
     if length < 3 * PERIOD:
@@ -177,14 +175,19 @@ def later_windows(group: np.ndarray, back: np.ndarray, count: np.ndarray, doc: n
     # ranks of one and of two periods of bytes at the cover's places, by doubling
     periods = wide // PERIOD - 2
     place = (np.arange(len(texts))[:, None, None] * wide + np.arange(periods)[None, :, None] * PERIOD + np.array(COVER)[None, None, :]).ravel()
-    one = np.full(len(flat), -1, np.int64)
+    one = np.full(len(flat), -1, np.int32)
     one[place] = dense(*[words_at(flat, place + 8 * k, min(8, PERIOD - 8 * k)) for k in range(4)])
-    two = np.full(len(flat), -1, np.int64)
+    two = np.full(len(flat), -1, np.int32)
     inner = place[one[np.minimum(place + PERIOD, len(flat) - 1)] >= 0]
-    two[inner] = dense(one[inner] * (len(place) + 1) + one[inner + PERIOD])
+    two[inner] = dense(one[inner].astype(np.int64) * (len(place) + 1) + one[inner + PERIOD])
     context = np.repeat(np.arange(len(texts)), count)
     window = np.arange(len(context)) - np.repeat(np.cumsum(count) - count, count)
     column = window - back[context] + lead
+    if part[1] > 1:
+        mine = column % part[1] == part[0]
+        context, window, column = context[mine], window[mine], column[mine]
+    if not len(context):
+        return context, window
     start = context * wide + column
     cover = np.array(COVER)
     residue = column % PERIOD
@@ -231,24 +234,46 @@ def later_spans(rows: DataFrame, length: int, parts: int | None = None) -> DataF
         doc, first, back, count, hashes = (t.column(c).to_numpy() for c in ("doc", "first", "back", "count", "hash"))
         order = np.lexsort([first, doc])
         doc, first, back, count, hashes = doc[order], first[order], back[order], count[order], hashes[order]
-        texts = t.column("context").take(pa.array(order)).to_pylist()
+        # equal contexts of a group: the first stands for all, the others go with all their windows
+        code = t.column("context").combine_chunks().dictionary_encode().indices.to_numpy()[order]
         group = dense(hashes)
-        n = np.bincount(group)
-        use = n[group] > 1
-        out = [np.zeros(0, np.int64)] * 3
-        if use.any():
-            keep = np.flatnonzero(use)
-            c, w = later_windows(group[keep], back[keep], count[keep], doc[keep], first[keep], [texts[k] for k in keep], length)
+        kind = mix64(hashes.view(np.uint64) + mix64((code.astype(np.uint64) << np.uint64(8)) | back.astype(np.uint64)))
+        _, leader, member = np.unique(kind, return_index=True, return_inverse=True)
+        lead = leader[member]
+        copy = (doc != doc[lead]) | (first != first[lead])
+        out = [[doc[copy]], [first[copy]], [first[copy] + count[copy] - 1 + length]]
+        leader = np.sort(leader)
+        several = np.bincount(group[leader], minlength=len(group))[group[leader]] > 1
+        keep = leader[several]
+        if len(keep):
+            # groups by the block; a group beyond a block in parts by the distance from the anchor, which are buckets of their own
+            keep = keep[np.argsort(group[keep], kind="stable")]
+            edges = np.append(np.flatnonzero(np.diff(group[keep], prepend=-1)), len(keep))
+            lo = 0
+            found = []
+            while lo < len(edges) - 1:
+                hi = max(lo + 1, int(np.searchsorted(edges, edges[lo] + BLOCK, side="right")) - 1)
+                own = keep[edges[lo] : edges[hi]]
+                texts = t.column("context").take(pa.array(order[own])).to_pylist()
+                parts = -(-len(own) // BLOCK)
+                for i in range(parts):
+                    c, w = later_windows(dense(group[own]), back[own], count[own], doc[own], first[own], texts, length, (i, parts))
+                    found.append((own[c], w))
+                lo = hi
+            c, w = np.concatenate([x for x, _ in found]), np.concatenate([x for _, x in found])
+            at = np.lexsort([w, c])
+            c, w = c[at], w[at]
             if len(c):
                 opens = np.flatnonzero(np.concatenate([[True], (c[1:] != c[:-1]) | (w[1:] != w[:-1] + 1)]))
                 closes = np.append(opens[1:], len(c)) - 1
-                own = keep[c[opens]]
-                out = [doc[own], first[own] + w[opens], first[own] + w[closes] + length]
-        return pa.record_batch([pa.array(x, pa.int64()) for x in out], names=["doc", "start", "end"])
+                own = c[opens]
+                for x, more in zip(out, (doc[own], first[own] + w[opens], first[own] + w[closes] + length), strict=True):
+                    x.append(more)
+        return pa.record_batch([pa.array(np.concatenate(x), pa.int64()) for x in out], names=["doc", "start", "end"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-        n, most = 0, 20_000
+        n, most = 0, 12_000
         for batch in batches:
             hashes = batch.column(0).to_numpy()
             if not len(hashes):
@@ -263,19 +288,18 @@ def later_spans(rows: DataFrame, length: int, parts: int | None = None) -> DataF
                     yield spans(whole.slice(0, cut))
                     held = whole.slice(cut).combine_chunks().to_batches()
                     n = len(keys) - cut
-                most = max(20_000, 2 * n)
+                most = max(12_000, 2 * n)
         if held:
             yield spans(pa.Table.from_batches(held))
 
     dealt = rows.repartition(parts, "hash") if parts else rows.repartition("hash")
-    return dealt.sortWithinPartitions("hash").mapInArrow(run, "doc long, start long, end long")
+    return dealt.sortWithinPartitions("hash").mapInArrow(tidied(run), "doc long, start long, end long")
 
 
 def removable_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """doc, starts, ends: the spans to remove from each document that has any (they may overlap)."""
     found = materialize(repeated_anchors(docs, length, seed), "anchors")
-    small = is_small(found, F.size("anchors") * 8 + 40)
-    rows = materialize(contexts(docs, found, length, seed, small), "contexts")
+    rows = materialize(contexts(docs, found, length, seed), "contexts")
     whole = rows.filter("context is null").select("doc", F.col("first").alias("start"), (F.col("first") + F.col("count") - 1 + length).alias("end"))
     parts = later_spans(rows.filter("context is not null"), length)
     return materialize(whole.union(parts).groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("spans")), "spans")
@@ -293,16 +317,16 @@ def united(spans: list[dict]) -> list[tuple[int, int]]:
 
 
 def with_spans(docs: DataFrame, spans: DataFrame) -> DataFrame:
-    """docs with the column _spans (null: nothing to remove)."""
-    small = is_small(spans, F.size("spans") * 16 + 40)
+    """_row (all columns of docs), _spans (null: nothing to remove)."""
     table = spans.select(F.col("doc").alias("_doc"), F.col("spans").alias("_spans"))
-    return docs.withColumn("_key", doc_key()).join(F.broadcast(table) if small else table, F.col("_key") == F.col("_doc"), "left").drop("_key", "_doc")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), doc_key().alias("_key"))
+    return rows.join(table.hint("merge"), F.col("_key") == F.col("_doc"), "left").select("_row", "_spans")
 
 
 def dedup_digest(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every document."""
     spans = removable_spans(docs, length, seed)
-    rows = with_spans(docs.select("doc_id", "text"), spans).select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text"), "_spans")
+    rows = with_spans(docs.select("doc_id", "text"), spans).select("_row.doc_id", F.coalesce(F.col("_row.text"), F.lit("")).cast("binary").alias("text"), "_spans")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -313,7 +337,7 @@ def dedup_digest(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> Dat
             a, b, c, d = zip(*out, strict=True) if out else ((), (), (), ())
             yield pa.record_batch([batch.column(0), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.int64()), pa.array(d, pa.string())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return rows.mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return rows.mapInArrow(tidied(run), f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def kept_bytes(text: bytes, runs: list[tuple[int, int]]) -> bytes:
@@ -355,7 +379,13 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, seed: int = SEED) -> D
     from pyspark.sql.functions import pandas_udf
 
     trimmed = pandas_udf(cut, "string")
-    changed = marked.withColumn("_new", F.when(schema.isNotNull(), trimmed(F.col("text"), schema)).otherwise(F.col("text")))
+    changed = marked.withColumn("_new", F.when(schema.isNotNull(), trimmed(F.col("_row.text"), schema)).otherwise(F.col("_row.text")))
     kept = changed.filter("_spans is null or _new <> ''")
-    columns = [F.col("_new").alias("text") if c == "text" else (F.when(F.col("_spans").isNotNull(), F.length("_new").cast("long")).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c)) for c in docs.columns]
-    return kept.select(*columns)
+
+    def column(c: str) -> Column:
+        old = F.col(f"_row.`{c}`")
+        if c == "text":
+            return F.col("_new").alias(c)
+        return F.when(F.col("_spans").isNotNull(), F.length("_new").cast("long")).otherwise(old).alias(c) if c == "n_chars" else old.alias(c)
+
+    return kept.select(*[column(c) for c in docs.columns])
