@@ -42,7 +42,7 @@ def source_targets(sizes: DataFrame, pattern: tuple[float, ...] = PATTERN, share
 
 
 def size_class(size: Column) -> Column:
-    return F.floor(F.log2(size.cast("double") + 1.0) * CLASSES).cast("int")
+    return F.floor(F.log2(size.cast("double") + 1.0) * CLASSES + 1e-9).cast("int")  # the term: any engine's logarithm gives the same class
 
 
 def copies(docs: DataFrame, targets: DataFrame, seed: str = "mix", most: int = 2) -> DataFrame:

@@ -57,4 +57,33 @@ def op1_collinear_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_collinear_chains, op2_hierarchical_bayes, op3_rendezvous_sharding, op4_dart_minhash, op5_projection_forest, op6_context_mixing, op7_robust_outliers, op8_suffix_dedup, op9_vector_packing, op10_systematic_mixing)}
-ORACLES: dict[str, str] = {}
+def _unit(*parts: str) -> str:
+    text = " || ':' || ".join(parts)
+    return f"((('0x' || substr(md5({text}), 1, 13))::BIGINT)::DOUBLE + 0.5) / 4503599627370496.0"
+
+
+def _shard_sql(n: int, name: str) -> str:
+    """The shard with the earliest arrival, and the smallest number of equal ones."""
+    arrivals = ", ".join("-ln(" + _unit("coalesce(CAST(doc_id AS VARCHAR), '')", f"'{s}'") + ")" for s in range(n))
+    return f"CAST(list_position([{arrivals}], list_min([{arrivals}])) - 1 AS INTEGER) AS {name}"
+
+
+#: CRC-32 of the bytes of a text, one byte after the other: the table of 256 entries is worked out in the query.
+_CRC = """list_reduce(list_prepend(4294967295::BIGINT, list_transform(range(0, strlen(t), 1), lambda k: CAST(('0x' || substr(h, 2 * k + 1, 2)) AS BIGINT))),
+  lambda c, b: xor(c >> 8, crcs[CAST(xor(c, b) & 255 AS BIGINT) + 1]))"""
+
+_OP3 = f"""WITH bits AS (SELECT b, list_reduce(list_prepend(b, range(0, 8)), lambda c, i: CASE WHEN c & 1 = 1 THEN xor(c >> 1, 3988292384::BIGINT) ELSE c >> 1 END) AS c FROM (SELECT unnest(range(0, 256)) AS b)), tab AS (SELECT list(c ORDER BY b) AS crcs FROM bits),
+  d AS (SELECT doc_id, coalesce(text, '') AS t, lower(hex(encode(coalesce(text, '')))) AS h FROM documents),
+  s AS (SELECT doc_id, CAST(strlen(t) + 1 AS BIGINT) AS size, CAST(xor({_CRC}, 4294967295) AS BIGINT) AS text_crc32, {_shard_sql(8, 'shard')}, {_shard_sql(9, 'grown_shard')}, ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '')), 14, 8))::BIGINT % {sharding.SLOT_BLOCKS} AS block FROM d, tab)
+  SELECT doc_id, size, text_crc32, 'key' AS law, shard, row_number() OVER (PARTITION BY shard ORDER BY block, doc_id, text_crc32, size) - 1 AS slot, grown_shard FROM s"""
+
+_OP10 = f"""WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size FROM documents),
+  w AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, [3.0, 1.0, 2.0][(row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1]::DOUBLE AS weight FROM d GROUP BY source),
+  l AS (SELECT *, 2.0 * source_size AS cap, (least(sum(source_size) OVER () * 1.5, sum(2.0 * source_size) OVER ()) - coalesce(sum(2.0 * source_size) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / sum(weight) OVER (o ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level FROM w WINDOW o AS (ORDER BY 2.0 * source_size / weight, source NULLS LAST)),
+  t AS (SELECT source, source_size, (CASE WHEN cap <= level * weight OR source_size = 0 THEN cap ELSE least(cap, max(CASE WHEN cap > level * weight THEN level END) OVER () * weight) END)::DOUBLE AS target FROM l),
+  r AS (SELECT d.*, row_number() OVER (PARTITION BY source ORDER BY CAST(floor(log2(size + 1.0) * {mixing.CLASSES} + 1e-9) AS INTEGER), ('0x' || substr(md5('mix:' || coalesce(CAST(doc_id AS VARCHAR), '')), 14, 8))::BIGINT % {mixing.BLOCKS}, size, doc_id) AS n FROM d),
+  c AS (SELECT r.doc_id, r.source, r.size, t.source_size, t.target, CASE WHEN t.source_size > 0 THEN t.target / t.source_size ELSE 0.0 END AS each, {_unit("'mix'", "coalesce(r.source, chr(0))")} AS u, n FROM r JOIN t ON r.source IS NOT DISTINCT FROM t.source)
+  SELECT doc_id, size, source_size, target, CAST(size * least(floor(each * n + u) - floor(each * (n - 1) + u), 2) AS BIGINT) AS taken, source, CAST(least(floor(each * n + u) - floor(each * (n - 1) + u), 2) AS INTEGER) AS taken_copies FROM c"""
+
+#: The others: model fitting, signatures, tokenizing, heuristics and iteration are beyond SQL; tests hold them against brute force.
+ORACLES = {"op3_rendezvous_sharding": _OP3, "op10_systematic_mixing": _OP10}
