@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .bytekernel import Chunk, chunks, longs, mix64
+from .bytekernel import Chunk, chunks, longs, mix64, tidied
 from .common import materialize
 from .components import connected_components
 
@@ -194,7 +194,7 @@ def near_duplicates(docs: DataFrame, settings: NearSettings = NearSettings()) ->
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(live) + 1) * s.bands, pa.int32()), flat)
                 yield pa.record_batch([ids, lists], names=["doc_id", "bands"])
 
-    signed = materialize(docs.filter("doc_id is not null").select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("t")).mapInArrow(sign, f"doc_id {id_type}, bands array<long>").join(reps.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi"), "bands")
+    signed = materialize(docs.filter("doc_id is not null").select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("t")).mapInArrow(tidied(sign), f"doc_id {id_type}, bands array<long>").join(reps.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi"), "bands")
     members = materialize(signed.select(F.col("doc_id").alias("id"), F.explode("bands").alias("band")), "members")
     crowded = members.groupBy("band").agg(F.count("*").alias("n")).filter("n > 1").select("band")
     held = materialize(members.join(crowded, "band", "left_semi"), "buckets")
@@ -318,7 +318,7 @@ def element_sets(docs: DataFrame, wanted: DataFrame, s: NearSettings) -> DataFra
 
     id_type = dict(docs.dtypes)["doc_id"]
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).cast("binary").alias("t")).join(wanted, "doc_id", "left_semi")
-    return materialize(texts.mapInArrow(sets, f"id {id_type}, elements binary").dropDuplicates(["id"]), "elements")
+    return materialize(texts.mapInArrow(tidied(sets), f"id {id_type}, elements binary").dropDuplicates(["id"]), "elements")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
@@ -334,7 +334,7 @@ def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
             keep = [jaccard(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) >= s.similarity - 1e-12 for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
             yield pa.record_batch([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return materialize(near.select("a", "b", "ea", "eb").mapInArrow(compare, f"a {id_type}, b {id_type}"), "near")
+    return materialize(near.select("a", "b", "ea", "eb").mapInArrow(tidied(compare), f"a {id_type}, b {id_type}"), "near")
 
 
 def drop_near_duplicates(docs: DataFrame, settings: NearSettings = NearSettings()) -> DataFrame:

@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .bytekernel import tidied
 from .common import materialize
 from .components import connected_components
 
@@ -96,7 +97,7 @@ def packed_vectors(rows: DataFrame, key: str, vector: str) -> tuple[DataFrame, s
                 blobs.append(x.astype(kind).tobytes() if np.isfinite(x).all() and x.any() else None)
             yield pa.record_batch([batch.column(0), pa.array(blobs, pa.binary())], names=["key", "blob"])
 
-    return wide.mapInArrow(run, f"key {dict(rows.dtypes)[key]}, blob binary"), kind
+    return wide.mapInArrow(tidied(run), f"key {dict(rows.dtypes)[key]}, blob binary"), kind
 
 
 def leaf_links(x: np.ndarray, earlier: np.ndarray, least: float, block: int = 2048) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
@@ -200,6 +201,6 @@ def _links_of(classes: DataFrame, kind: str, least: float, settings: ForestSetti
         return pa.table({"rep": pa.array(rep[keep]), "root": pa.array(rep[label[keep]]), "links": pa.array(links[keep], pa.int64())})
 
     key = dict(classes.dtypes)["rep"]
-    indexed = classes.select("rep", "n", "blob").mapInArrow(index, f"leaf long, rep {key}, n long, blob binary, paths array<long>")
+    indexed = classes.select("rep", "n", "blob").mapInArrow(tidied(index), f"leaf long, rep {key}, n long, blob binary, paths array<long>")
     found = materialize(indexed.groupBy("leaf").applyInArrow(compare, f"rep {key}, root {key}, links long"), "leaf-links")
     return found.filter("rep <> root").select(F.col("rep").alias("a"), F.col("root").alias("b")), found.select("rep", "links")

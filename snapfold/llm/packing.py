@@ -23,11 +23,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .bytekernel import tidied
+
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long"
 END_ID = 1
 END = END_ID.to_bytes(4, "little")
 #: Words kept with their ids in a worker. Only a cache: other words are encoded anew.
-CACHED_WORDS = 700_000
+CACHED_WORDS = 500_000
 
 
 @dataclass(frozen=True)
@@ -227,4 +229,4 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits
         if pieces:
             yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*pieces, strict=True)], schema=schema)
 
-    return rows.mapInArrow(run, PIECES)
+    return rows.mapInArrow(tidied(run), PIECES)

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .bytekernel import Chunk, chunks, longs, mix64
+from .bytekernel import Chunk, chunks, longs, mix64, tidied
 from .common import materialize
 
 
@@ -116,7 +116,7 @@ def bad_words(labelled: DataFrame, most: int) -> np.ndarray:
                 first = np.unique(np.stack([w, near, flag.astype(np.uint64)]), axis=1, return_index=True)[1] if len(w) else np.zeros(0, np.int64)
                 yield pa.record_batch([longs(w[first]), longs(near[first]), pa.array(flag[first])], names=["word", "near", "bad"])
 
-    rows = labelled.select(as_bytes().alias("t"), F.col("bad_word_label").alias("bad")).mapInArrow(words, "word long, near long, bad long")
+    rows = labelled.select(as_bytes().alias("t"), F.col("bad_word_label").alias("bad")).mapInArrow(tidied(words), "word long, near long, bad long")
     places = rows.groupBy("word", "near").agg(F.max("bad").alias("b"), F.max(1 - F.col("bad")).alias("g"))
     counts = materialize(places.groupBy("word").agg(F.sum("b").alias("b"), F.sum("g").alias("g")).filter("b > 0 or g > 1"), "words")
     total = counts.agg(F.sum("b"), F.sum("g")).first()
@@ -162,7 +162,7 @@ def _feature_rows(rows: DataFrame, lexicon: np.ndarray, model: tuple | None) ->
 
     kind = "array<double>" if model is None else "double"
     schema = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[1:])
-    return rows.mapInArrow(run, f"{schema}, made {kind}")
+    return rows.mapInArrow(tidied(run), f"{schema}, made {kind}")
 
 
 def label_table(labels: DataFrame) -> DataFrame:
