@@ -81,7 +81,8 @@ def anchor_rows(docs: DataFrame, length: int, seed: int) -> DataFrame:
                 repeated[1:] |= ~fresh[1:]
                 repeated[:-1] |= ~fresh[1:]
                 # of the equal ones of a batch the first stands for all; with its salt 0 it lets other batches know
-                salt = np.where(fresh, 0, 1 + (packed & 0xFFFF))
+                spread = (mix64(doc.view(np.uint64) * np.uint64(3) + packed.view(np.uint64)) >> np.uint64(40)).astype(np.int64)
+                salt = np.where(fresh, 0, 1 + spread)
                 yield pa.record_batch([longs(h), longs(salt), pa.array(doc), longs(packed), pa.array(repeated)], names=["hash", "salt", "doc", "packed", "again"])
 
     return docs.select(doc_key().alias("doc"), F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("text")).mapInArrow(tidied(run), "hash long, salt long, doc long, packed long, again boolean")
