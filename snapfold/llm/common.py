@@ -48,3 +48,15 @@ def unit_hash(*parts: Column) -> Column:
 
 def bucket_hash(n: int, *parts: Column) -> Column:
     return F.pmod(F.conv(F.substring(F.md5(F.concat_ws(":", *parts)), 14, 8), 16, 10).cast("long"), F.lit(n)).cast("int")
+
+
+def hash_sample(df: DataFrame, key: Column, n: int) -> DataFrame:
+    """About n rows of df, those with the least hash of the key (all if there are no more): a filter, so no task sends more than its share.
+
+    Equal keys have equal hashes; a limit of 2 n holds the bound where a key is very frequent.
+    """
+    total = df.count()
+    if total <= n:
+        return df
+    share = int((1 << 62) * (n / total)) * 4 - (1 << 63)
+    return df.filter(F.xxhash64(key) < F.lit(share)).limit(2 * n)

@@ -4,7 +4,7 @@ A tree halves its vectors again and again along random directions; vectors near
 inside leaves only, compared exactly in double precision, and joined over all trees by union.
 Equal vectors are one class: they are never compared with each other, however many they are.
 
-The forest (directions and cuts) is fitted on a bounded sample: `sample` vectors, the least by hash. Below the nodes that the
+The forest (directions and cuts) is fitted on a bounded sample: about `sample` vectors, the least by hash. Below the nodes that the
 sample can split, cuts pass through the nearest ancestor's mean, so leaves stay small at any size; every vector is indexed.
 A linked pair is counted once, in the first leaf that it shares. Links of a leaf leave it as counts and as a spanning star, so a large group of
 near copies sends rows in proportion to its vectors.
@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytekernel import tidied
-from .common import materialize
+from .common import hash_sample, materialize
 from .components import connected_components
 
 
@@ -164,7 +164,7 @@ def link_vectors(rows: DataFrame, key: str = "vec_id", vector: str = "embedding"
 
 def _links_of(classes: DataFrame, kind: str, least: float, settings: ForestSettings) -> tuple[DataFrame, DataFrame]:
     total = classes.count()
-    sample = [bytes(r[0]) for r in classes.select("blob", F.xxhash64("class").alias("h")).orderBy("h").limit(settings.sample).select("blob").collect()]
+    sample = sorted(bytes(r[0]) for r in hash_sample(classes.select("blob", "class"), F.col("class"), settings.sample).select("blob").collect())
     base = unit_rows(sample, kind)
     trees = [Tree(base, total, settings, t) for t in range(settings.trees)]
     trees_held = classes.sparkSession.sparkContext.broadcast(trees)  # size: cuts of total / leaf nodes and the directions

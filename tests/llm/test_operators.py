@@ -381,10 +381,9 @@ def test_scores_are_probabilities():
         table_of = np.full(256, s, np.uint8)
         table_of[ord("s")] = symbol[ord("s")]
         scorer.symbol = table_of  # the second place stands for symbol s, whatever its byte
-        whole += 10 ** scorer.log10(text)[0]
+        whole += 10 ** scorer.log10(text)[0] * (256 if s == mixing_model.ESCAPE else 1)  # the escape is charged for its byte as well
     first = 10 ** scorer.log10(next(iter(chunks(pa.array([b"s"], pa.binary())))))[0]
-    # the escape symbol is charged for its byte as well, so it adds less than its share
-    assert 0.9 < whole / first <= 1.0 + 1e-6
+    assert abs(whole / first - 1) < 1e-4
 
 
 def test_base_rules(odd, none, docs):
