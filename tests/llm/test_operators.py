@@ -244,6 +244,21 @@ def test_collinear_chains(odd, none, docs, local):
     assert total and sum(len(hit[k] & found[k]) for k in hit) >= 0.95 * total
 
 
+def test_passages_whose_parts_occur_earlier(spark):
+    """Each half of a passage is in documents before the first that has it whole, and some halves are very frequent."""
+    rng = np.random.default_rng(11)
+    prose = lambda n: [f"w{i}" for i in rng.integers(0, 1 << 40, n)]
+    texts, want = [], []
+    for copies in (1, 3, 40):
+        whole = prose(60)
+        texts += [prose(30) + part + prose(30) for part in (whole[:30], whole[30:]) for _ in range(copies)]
+        want.append((len(texts), len(texts) + 1))
+        texts += [prose(30) + whole + prose(30) for _ in range(2)]
+    d = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = {(r.ref_doc_id, r.doc_id): (r.start_word, r.end_word, r.equal_words) for r in chaining.fuzzy_passages(d).collect()}
+    assert all(got.get(w) == (30, 90, 60) for w in want), (want, got)
+
+
 def test_fenwick_chains_are_the_best():
     rng = np.random.default_rng(2)
     for _ in range(30):
