@@ -259,6 +259,27 @@ def test_passages_whose_parts_occur_earlier(spark):
     assert all(got.get(w) == (30, 90, 60) for w in want), (want, got)
 
 
+@pytest.mark.parametrize("changed", [0.1, 0.15, 0.2])
+def test_fuzzy_passages_are_recalled(spark, changed):
+    """Passages of 50 to 80 words, up to a share of whose words differ, in texts that have nothing else in common."""
+    rng = np.random.default_rng(12)
+    prose = lambda n: [f"w{i}" for i in rng.integers(0, 1 << 40, n)]
+    texts, want = [], {}
+    for n in [*range(50, 81)] * 2:
+        one, lead = prose(n), [int(x) for x in rng.integers(5, 40, 2)]
+        other = one[:]
+        for at in rng.choice(n, int(changed * n + 1e-9), replace=False):
+            other[at] = prose(1)[0]
+        want[len(texts), len(texts) + 1] = set(range(lead[1], lead[1] + n))
+        texts += [prose(lead[0]) + one + prose(20), prose(lead[1]) + other + prose(20)]
+    d = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = collections.defaultdict(set)
+    for r in chaining.fuzzy_passages(d).collect():
+        assert r.identity >= 0.8 - 1e-6
+        got[r.ref_doc_id, r.doc_id] |= set(range(r.start_word, r.end_word))
+    assert np.mean([len(w & got[k]) >= 0.8 * len(w) for k, w in want.items()]) >= 0.95
+
+
 def test_fenwick_chains_are_the_best():
     rng = np.random.default_rng(2)
     for _ in range(30):
