@@ -422,6 +422,34 @@ def test_scores_are_probabilities():
     assert abs(whole / first - 1) < 1e-4
 
 
+def test_weights_learn_from_every_decision_of_earlier_blocks_only():
+    """A text's first block is scored with the starting weights whatever comes in it, and its second by one step of all the first one's decisions."""
+    import pyarrow as pa
+
+    from snapfold.llm.bytekernel import chunks
+
+    symbol, share = mixing_model.symbol_order(mixing_model.byte_counts([b"e" * 5000 + b"t" * 2000 + b"a" * 900 + b"o" * 400 + b"zqjxkvbw"]))
+    code, settings = mixing_model.Code(share), mixing_model.MixSettings(block=8)
+    tables = np.random.default_rng(1).integers(-60, 60, (sum(1 << b for b in mixing_model.TABLES.values()), 64)).astype(np.int8)
+    scorer = mixing_model.Scorer(tables, symbol, code, settings)
+    text = next(iter(chunks(pa.array([b"zqjxkvbwzqjxkvbw"], pa.binary()))))
+    rows = [r + b for r, b in zip(mixing_model.contexts(text), scorer.base, strict=True)]
+    weights, total = np.full((mixing_model.GATES, len(rows)), settings.start), 0.0
+    for lo in (0, 8):
+        slope, many = np.zeros_like(weights), np.zeros(mixing_model.GATES)
+        for at in range(lo, lo + 8):
+            s = symbol[text.data[at]]
+            for depth in range(code.length[s]):
+                gate, sign = min(depth, mixing_model.GATES - 1), float(code.sign[code.first[s] + depth])
+                x = np.array([tables[r[at], code.node[code.first[s] + depth]] for r in rows], float) * mixing_model.STEP
+                p = 1 / (1 + np.exp(-np.clip(sign * weights[gate] @ x, -12, 12)))
+                total += np.log10(p)
+                slope[gate] += (1 - p) * sign * x
+                many[gate] += 1
+        weights += settings.rate * slope / np.sqrt(np.maximum(many, 1))[:, None]
+    assert max(code.length[symbol[text.data]]) > mixing_model.GATES and abs(scorer.log10(text)[0] - total) < 1e-3
+
+
 def test_base_rules(odd, none, docs):
     for d in (odd, docs):
         got = collections.Counter()
