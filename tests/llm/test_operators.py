@@ -450,6 +450,25 @@ def test_weights_learn_from_every_decision_of_earlier_blocks_only():
     assert max(code.length[symbol[text.data]]) > mixing_model.GATES and abs(scorer.log10(text)[0] - total) < 1e-3
 
 
+def test_every_byte_counts_and_has_a_path_of_its_own(spark):
+    """Bytes found only behind the first 20 000 of a text are counted, and the probabilities of all bytes at a place add up to 1."""
+    import pyarrow as pa
+
+    from snapfold.llm.bytekernel import chunks
+
+    counts = mixing_model.corpus_byte_counts(spark.createDataFrame([(bytearray(b"ab " * 10_000 + "Ж".encode() * 50),), (bytearray(b"x"),)], "t binary"))
+    assert counts[0xD0] == 51 and counts[0x96] == 51 and counts[ord("a")] == 10_001 and counts[ord("x")] == 2
+    (symbol, share), second = mixing_model.symbol_order(counts), mixing_model.second_symbols(counts)
+    assert len(set(zip(symbol.tolist(), second.tolist(), strict=True))) == 256
+    tables = np.random.default_rng(2).integers(-60, 60, (sum(1 << b for b in mixing_model.TABLES.values()), 64)).astype(np.int8)
+    scorer = mixing_model.Scorer(tables, symbol, mixing_model.Code(share), mixing_model.MixSettings(), second)
+    chunk = lambda data: mixing_model.Chunk(np.frombuffer(data, np.uint8), np.array([0, len(data)]), 0)
+    head = 10 ** scorer.log10(chunk(b"ab"))[0]
+    some = sum(10 ** scorer.log10(chunk(b"ab" + bytes([b])))[0] for b in range(256))
+    assert some / head <= 1 + 1e-4 and some / head > 0.3  # openers leave the few second symbols that no byte has
+    assert next(iter(chunks(pa.array([b"a"], pa.binary())))).data.tolist() == [97]
+
+
 def test_base_rules(odd, none, docs):
     for d in (odd, docs):
         got = collections.Counter()
