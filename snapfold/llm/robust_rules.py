@@ -1,9 +1,9 @@
 """Quality rules: plain base rules and robust multivariate outliers, with DataFrame functions only.
 
 Every text gives a vector of transformed statistics. For each (lang, source) a minimum-covariance-determinant estimate is made by concentration
-steps: start from medians and median deviations, then again and again take the `share` of documents with the least Mahalanobis distances and
+steps: start from medians and median deviations, and from plain means and covariances, then again and again take the `share` of documents with the least Mahalanobis distances and
 compute mean and covariance from these. All groups take each step together: one grouped aggregation of sums a step, so a hot group is
-combined before it is shuffled. A document goes if its squared distance, scaled for consistency, is beyond the chi-square limit.
+combined before it is shuffled. Steps end when no determinant changes; of a group's starts the one of least determinant counts. A document goes if its squared distance, scaled for consistency, is beyond the chi-square limit.
 
 Groups of fewer than `least_rows` documents (or without spread) use the estimate of all documents. A null text has no words. Null lang or source is a group of its own.
 Documents that the base rules reject take no part in the estimates. An empty table gives no rows.
@@ -25,13 +25,15 @@ STATS = ("log_words", "word_chars", "symbols", "dup_lines", "repeats")
 @dataclass(frozen=True)
 class RobustSettings:
     share: float = 0.75
-    steps: int = 3
+    #: The most steps, and the change of a log determinant that counts as none.
+    steps: int = 20
+    settled: float = 0.01
     least_rows: int = 60
-    #: Chi-square quantile for five statistics (0.99999) and the consistency factor of a 75 % subset (chi-square 0.75 quantile of 5 and 7 degrees).
-    limit: float = 30.86
+    #: Chi-square quantile for five statistics (0.999) and the consistency factor of a 75 % subset (chi-square 0.75 quantile of 5 and 7 degrees).
+    limit: float = 20.515
     consistency: float = 1.62
     #: Least standard deviation of each statistic: below it a statistic counts as constant in a group.
-    floor: tuple[float, ...] = (0.25, 0.25, 0.05, 0.1, 0.15)
+    floor: tuple[float, ...] = (0.05, 0.05, 0.01, 0.02, 0.03)
 
 
 def word_list(text: Column) -> Column:
@@ -81,7 +83,7 @@ PAIRS = [(i, j) for i in range(D) for j in range(i + 1)]
 
 def _moments(rows: DataFrame, keys: list[str], floor: tuple[float, ...]) -> DataFrame:
     """n, means m0.. and covariances c00.. of rows by key; a floor keeps statistics without spread from ruling."""
-    sums = [F.count("*").cast("double").alias("n")] + [F.avg(f"x{i}").alias(f"m{i}") for i in range(D)] + [(F.covar_pop(f"x{i}", f"x{j}") if i != j else F.var_pop(f"x{i}") + F.lit(floor[i] ** 2)).alias(f"c{i}{j}") for i, j in PAIRS]
+    sums = [F.count("*").cast("double").alias("n")] + [F.avg(f"x{i}").alias(f"m{i}") for i in range(D)] + [(F.covar_pop(f"x{i}", f"x{j}") if i != j else F.greatest(F.var_pop(f"x{i}"), F.lit(floor[i] ** 2))).alias(f"c{i}{j}") for i, j in PAIRS]
     return rows.groupBy(*keys).agg(*sums) if keys else rows.agg(*sums)
 
 
@@ -125,12 +127,20 @@ def mcd_verdicts(rows: DataFrame, settings: RobustSettings = RobustSettings()) -
     centred = both.join(sizes, "g")
     spread = centred.groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(D)], *[F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), F.lit(0.5), F.lit(2000)).alias(f"_d{i}") for i in range(D)])
     estimate = spread.select("g", *[f"m{i}" for i in range(D)], *[(F.greatest(F.col(f"_d{i}") * 1.4826, F.lit(s.floor[i])) if i == j else F.lit(0.0)).alias(f"l{i}{j}") for i, j in PAIRS])
-    estimate = materialize(estimate, "estimate")
+    plain = _with_factor(_moments(both, ["g"], s.floor)).drop("n")
+    estimate = materialize(estimate.withColumn("start", F.lit(0)).unionByName(plain.withColumn("start", F.lit(1))), "estimate")
+    volume = reduce(lambda x, y: x + y, [2 * F.log(F.col(f"l{i}{i}")) for i in range(D)])
     for _ in range(s.steps):
-        measured = _squared(both.join(estimate, "g"), "d2").select("g", "d2", *[f"x{i}" for i in range(D)])
-        cut = materialize(measured.groupBy("g").agg(F.percentile_approx("d2", F.lit(s.share), F.lit(2000)).alias("_cut")), "cut")
-        inner = measured.join(cut, "g").filter("d2 <= _cut")
-        estimate = materialize(_with_factor(_moments(inner, ["g"], s.floor)).drop("n"), "estimate")
+        measured = _squared(both.join(estimate, "g"), "d2").select("g", "start", "d2", *[f"x{i}" for i in range(D)])
+        cut = materialize(measured.groupBy("g", "start").agg(F.percentile_approx("d2", F.lit(s.share), F.lit(2000)).alias("_cut")), "cut")
+        inner = measured.join(cut, ["g", "start"]).filter("d2 <= _cut")
+        later = materialize(_with_factor(_moments(inner, ["g", "start"], s.floor)).drop("n"), "estimate")
+        change = later.select("g", "start", volume.alias("_v")).join(estimate.select("g", "start", volume.alias("_w")), ["g", "start"]).agg(F.max(F.abs(F.col("_v") - F.col("_w")))).first()[0]
+        estimate = later
+        if (change or 0.0) <= s.settled:
+            break
+    fields = [c for c in estimate.columns if c not in ("g", "start")]
+    estimate = materialize(estimate.groupBy("g").agg(F.min(F.struct(volume.alias("_v"), "start", *fields)).alias("_e")).select("g", *[F.col(f"_e.{c}").alias(c) for c in fields]), "estimate")
     counts = both.groupBy("g").count().filter((F.col("count") >= s.least_rows) & (F.col("g") != "*")).select(F.col("g").alias("_own"))
     judged = rows.join(counts, F.col("g") == F.col("_own"), "left").withColumn("_by", F.coalesce("_own", F.lit("*"))).drop("_own")
     return _squared(judged.join(estimate.withColumnRenamed("g", "_by"), "_by", "left"), "d2").withColumn("distance2", F.col("d2") / F.lit(s.consistency)).drop("_by", "d2", *[f"m{i}" for i in range(D)], *[f"l{i}{j}" for i, j in PAIRS])

@@ -500,6 +500,17 @@ def test_outliers_go_and_the_rest_stays(spark):
     assert np.corrcoef(plain[: len(mine)], mine)[0, 1] > 0.9
 
 
+def test_moderate_outliers_go(spark):
+    """In a tight group, what is 8 of its deviations off in one statistic goes, though it is less than the floors of old."""
+    rng = np.random.default_rng(9)
+    x = rng.standard_normal((640, 5)) * [0.06, 0.06, 0.02, 0.03, 0.04]
+    for i in range(5):
+        x[600 + 8 * i : 608 + 8 * i, i] += 8 * [0.06, 0.06, 0.02, 0.03, 0.04][i]
+    d = spark.createDataFrame([(i, "a", True, *map(float, r)) for i, r in enumerate(x)], "id int, g string, sound boolean, x0 double, x1 double, x2 double, x3 double, x4 double")
+    p = robust_rules.mcd_verdicts(d).toPandas().sort_values("id").distance2.values > robust_rules.RobustSettings().limit
+    assert p[600:].mean() > 0.9 and p[:600].mean() < 0.01
+
+
 def test_quality_classifier(spark, sf, odd, none):
     labels = table(spark, sf, "labels")
     s = "/root/testdata/sf0.01"
