@@ -5,13 +5,14 @@ recipe: vm_id, version, fp, hot (in the shared pool), chunk_bytes; distinct by (
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import models
 from ..functions.fingerprint import bloom_bits, sweep_phase
 
-BUCKET_BITS = 32768
-
 
 def private(recipe: DataFrame) -> DataFrame:
     """Shared chunks are left alone: other VMs are assumed to use them."""
@@ -26,10 +27,20 @@ def summary_positions(recipe: DataFrame, z: int, j: int) -> DataFrame:
     return private(recipe).select("vm_id", "version", F.explode(bloom_bits(F.col("fp"), z, j)).alias("bit")).distinct()
 
 
-def summarise(recipe: DataFrame, z: int, j: int) -> DataFrame:
-    """vm_id, version, bucket, bits: the same as bitmaps of 4 KB; z is a multiple of 32 768."""
-    if z % BUCKET_BITS:
-        raise ValueError(f"z must be a multiple of {BUCKET_BITS}")
+def summary_sizes(recipe: DataFrame, rate: float, versions: int, growth: float) -> DataFrame:
+    """vm_id, u, capacity, z of each VM: u references in its first snapshot, capacity those of all planned versions, z the bits for that many at the false rate.
+
+    Sizes are skewed: one z would waste memory on small VMs and fail on large ones. Planned from the first snapshot alone, so z stays when snapshots are added.
+    """
+    first = F.min("version").over(Window.partitionBy("vm_id"))
+    u = private(recipe).select("vm_id", "version").withColumn("_f", first).filter("version = _f").groupBy("vm_id").agg(F.count("*").alias("u"))
+    more = int(round(1000 * growth * (versions - 1)))
+    capacity = (F.col("u") + F.expr(f"(u * {more} + 999) div 1000")).alias("capacity")
+    return u.select("vm_id", "u", capacity).withColumn("z", models.bloom_size("capacity", rate)[0])
+
+
+def summarise(recipe: DataFrame, z: int | Column, j: int) -> DataFrame:
+    """vm_id, version, bucket, bits: the same as bitmaps of 4 KB."""
     bits = private(recipe).select("vm_id", "version", F.explode(bloom_bits(F.col("fp"), z, j)).alias("_b")).withColumn("id", F.col("_b") + 1)
     return bits.groupBy("vm_id", "version", F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("bits"))
 
@@ -39,7 +50,7 @@ def merge_summaries(summaries: DataFrame) -> DataFrame:
     return summaries.groupBy("vm_id", "bucket").agg(F.bitmap_or_agg("bits").alias("bits"))
 
 
-def passing(chunks: DataFrame, merged: DataFrame, z: int, j: int) -> DataFrame:
+def passing(chunks: DataFrame, merged: DataFrame, z: int | Column, j: int) -> DataFrame:
     """chunks (vm_id, fp, ...) with passes: all their bits are set in the VM's merged summary (false where there is none)."""
     asked = chunks.select("vm_id", "fp", F.explode(bloom_bits(F.col("fp"), z, j)).alias("_b")).withColumn("_id", F.col("_b") + 1).withColumn("bucket", F.bitmap_bucket_number("_id")).withColumn("_at", F.bitmap_bit_position("_id"))
     byte = F.expr("cast(conv(hex(substring(bits, cast(_at div 8 as int) + 1, 1)), 16, 10) as bigint)")
@@ -51,15 +62,26 @@ def passing(chunks: DataFrame, merged: DataFrame, z: int, j: int) -> DataFrame:
 # ---------------------------------------------------------------- approximate deletion
 
 
-def delete_batch(recipe: DataFrame, z: int, j: int, victims: list[int], method: str = "positions") -> DataFrame:
-    """vm_id, fp, chunk_bytes, is_dead, passes: the victims' private chunks against the summaries of all versions that stay.
+def fast_delete(victims: DataFrame, summaries: DataFrame, sizes: DataFrame, j: int) -> DataFrame:
+    """vm_id, fp, chunk_bytes, passes: the private chunks of the victims' recipes against the stored summaries (vm_id, version, bucket, bits) of the versions that stay.
 
-    is_dead is the truth, for measures; only `passes` decides. Chunks that don't pass are freed.
+    Reads nothing else: no live recipe, no chunk table. What doesn't pass is freed at once; what passes may be in use, or leaks until the next repair.
     """
+    gone = private(victims).groupBy("vm_id", "fp").agg(F.max("chunk_bytes").alias("chunk_bytes")).join(sizes.select("vm_id", "z"), "vm_id")
+    return passing(gone, merge_summaries(summaries), F.col("z"), j).select("vm_id", "fp", "chunk_bytes", "passes")
+
+
+def judged(tested: DataFrame, live: DataFrame) -> DataFrame:
+    """tested with is_dead, the truth by the live recipes: for measures only, deletion never asks for it."""
+    used = private(live).select("vm_id", "fp").distinct().withColumn("_used", F.lit(True))
+    return tested.join(used, ["vm_id", "fp"], "left").select("vm_id", "fp", "chunk_bytes", F.col("_used").isNull().alias("is_dead"), "passes")
+
+
+def delete_batch(recipe: DataFrame, z: int, j: int, victims: list[int], method: str = "positions") -> DataFrame:
+    """vm_id, fp, chunk_bytes, is_dead, passes: one z for all VMs, summaries made on the spot from the recipes (an experiment, not the service's way), and the truth."""
     own = private(recipe)
     gone = own.filter(F.col("version").isin(victims)).groupBy("vm_id", "fp").agg(F.max("chunk_bytes").alias("chunk_bytes"))
     live = own.filter(~F.col("version").isin(victims))
-    used = live.select("vm_id", "fp").distinct().withColumn("_used", F.lit(True))
     if method == "bitmap":
         tested = passing(gone, merge_summaries(summarise(live, z, j)), z, j)
     else:
@@ -67,46 +89,56 @@ def delete_batch(recipe: DataFrame, z: int, j: int, victims: list[int], method:
         asked = gone.select("vm_id", "fp", F.explode(bloom_bits(F.col("fp"), z, j)).alias("bit"))
         verdict = asked.join(bits, ["vm_id", "bit"], "left").groupBy("vm_id", "fp").agg(F.bool_and(F.coalesce("_set", F.lit(False))).alias("passes"))
         tested = gone.join(verdict, ["vm_id", "fp"])
-    return tested.join(used, ["vm_id", "fp"], "left").select("vm_id", "fp", "chunk_bytes", F.col("_used").isNull().alias("is_dead"), "passes")
+    return judged(tested, live)
 
 
-def delete_sequence(recipe: DataFrame, z: int, j: int, deletions: int) -> DataFrame:
-    """vm_id, fp, chunk_bytes, died, leaked for versions 1..deletions deleted one by one, the oldest first.
+def delete_sequence(recipe: DataFrame, z: int | Column, j: int, deletions: int, newest_first: bool = False) -> DataFrame:
+    """vm_id, fp, chunk_bytes, died, leaked for `deletions` versions deleted one by one, the oldest (or the newest) first. z may be a column of recipe.
 
-    A chunk dies with the last version that has it; it leaks if each of its bits is also set by a chunk that lives longer. So one pass
-    over last versions decides all deletions: no loop, and no merging of every pair of versions.
+    A chunk dies with the last version left that has it; it leaks if each of its bits is also set by a chunk that lives longer. So one pass
+    over last versions decides all deletions: no loop, and no merging of every pair of versions. died: the number of the deletion.
     """
-    last = private(recipe).groupBy("vm_id", "fp").agg(F.max("version").alias("died"), F.max("chunk_bytes").alias("chunk_bytes"))
+    own = private(recipe)
+    if newest_first:  # the same with versions counted from the end
+        top = own.agg(F.max("version").alias("_top"))
+        own = own.crossJoin(F.broadcast(top)).withColumn("version", F.col("_top") + 1 - F.col("version"))
+    size = z if isinstance(z, Column) else F.lit(z)
+    last = own.withColumn("_z", size).groupBy("vm_id", "fp").agg(F.max("version").alias("died"), F.max("chunk_bytes").alias("chunk_bytes"), F.max("_z").alias("_z"))
+    z = F.col("_z")
     bits = last.select("vm_id", "fp", "died", F.explode(bloom_bits(F.col("fp"), z, j)).alias("bit"))
     lives = bits.groupBy("vm_id", "bit").agg(F.max("died").alias("_until"))
     verdict = bits.filter(F.col("died") <= deletions).join(lives, ["vm_id", "bit"]).groupBy("vm_id", "fp").agg(F.bool_and(F.col("_until") > F.col("died")).alias("leaked"))
-    return last.join(verdict, ["vm_id", "fp"])
+    return last.drop("_z").join(verdict, ["vm_id", "fp"])
 
 
-def delete_sliding(recipe: DataFrame, z: int, j: int, live: int) -> DataFrame:
-    """vm_id, fp, chunk_bytes, died, leaked where one version is created and one deleted a day: version v goes when v + live exists.
+def delete_sliding(runs: DataFrame, z: int | Column, j: int, live: int, top: int) -> DataFrame:
+    """vm_id, fp, chunk_bytes, died, leaked where one version is created and one deleted a day: version v goes when v + live exists, the last one being `top`.
 
-    Deleting v tests against versions v+1 .. v+live; chunks of later versions are not there yet, so first versions count as well.
+    runs: vm_id, fp, first, last, chunk_bytes: stretches of versions that hold a private chunk, so no row is spread over its versions. z may be a column of runs.
+    Deleting v tests against versions v+1 .. v+live. A bit is set in one of these if a stretch with this bit begins by v+live and ends after v: of the stretches
+    that begin by then, the latest end decides, so one window over (VM, bit) answers all deletions.
     """
-    last = private(recipe).groupBy("vm_id", "fp").agg(F.min("version").alias("born"), F.max("version").alias("died"), F.max("chunk_bytes").alias("chunk_bytes"))
-    held = private(recipe).select("vm_id", "version", F.explode(bloom_bits(F.col("fp"), z, j)).alias("bit")).distinct()
-    top = recipe.agg(F.max("version").alias("_top"))
-    dying = last.crossJoin(F.broadcast(top)).filter(F.col("died") + live <= F.col("_top")).drop("_top")
-    # the first version after `died` that sets the bit, if any within `live` versions
-    asked = dying.select("vm_id", "fp", "died", F.explode(bloom_bits(F.col("fp"), z, j)).alias("bit"))
-    versions = held.groupBy("vm_id", "bit").agg(F.collect_set("version").alias("_vs"))
-    hit = F.exists("_vs", lambda v: (v > F.col("died")) & (v <= F.col("died") + live))
-    verdict = asked.join(versions, ["vm_id", "bit"]).groupBy("vm_id", "fp").agg(F.bool_and(hit).alias("leaked"))
-    return dying.join(verdict, ["vm_id", "fp"]).drop("born")
+    size = z if isinstance(z, Column) else F.lit(z)
+    held = runs.withColumn("_z", size)
+    dying = held.groupBy("vm_id", "fp").agg(F.max("last").alias("died"), F.max("chunk_bytes").alias("chunk_bytes"), F.max("_z").alias("_z")).filter(F.col("died") + live <= top)
+    bits = F.explode(bloom_bits(F.col("fp"), F.col("_z"), j)).alias("bit")
+    nothing = F.lit(None)
+    sets = held.select("vm_id", bits, F.col("first").alias("at"), F.lit(0).alias("asks"), F.col("last").alias("until"), nothing.cast("string").alias("fp"), nothing.cast("int").alias("died"))
+    asks = dying.select("vm_id", bits, (F.col("died") + live).cast("int").alias("at"), F.lit(1).alias("asks"), nothing.cast("int").alias("until"), "fp", "died")
+    until = F.max("until").over(Window.partitionBy("vm_id", "bit").orderBy("at", "asks").rowsBetween(Window.unboundedPreceding, 0))
+    answered = sets.unionByName(asks).withColumn("_until", until).filter("asks = 1")
+    verdict = answered.groupBy("vm_id", "fp").agg(F.bool_and(F.coalesce(F.col("_until") > F.col("died"), F.lit(False))).alias("leaked"))
+    return dying.drop("_z").join(verdict, ["vm_id", "fp"])
 
 
 def leak_by_deletion(fates: DataFrame, recipe: DataFrame, deletions: list[int]) -> DataFrame:
-    """n, leaked_chunks, leaked_bytes, private_bytes, leak_ratio after n deletions."""
-    total = private(recipe).groupBy("vm_id", "fp").agg(F.max("chunk_bytes").alias("b")).agg(F.sum("b").alias("private_bytes"))
-    steps = fates.filter("leaked").groupBy("died").agg(F.count("*").alias("c"), F.sum("chunk_bytes").alias("b"))
-    wanted = fates.sparkSession.createDataFrame([(n,) for n in deletions], "n int")
-    summed = wanted.join(F.broadcast(steps), F.col("died") <= F.col("n"), "left").groupBy("n").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("leaked_chunks"), F.coalesce(F.sum("b"), F.lit(0)).alias("leaked_bytes"))
-    return summed.crossJoin(F.broadcast(total)).withColumn("leak_ratio", F.round(F.col("leaked_bytes") / F.col("private_bytes"), 9))
+    """n, leaked_chunks, leaked_bytes, private_bytes, leak_ratio (of all bytes) and vm_mean_ratio (averaged over VMs) after n deletions."""
+    total = private(recipe).groupBy("vm_id", "fp").agg(F.max("chunk_bytes").alias("b")).groupBy("vm_id").agg(F.sum("b").alias("own_bytes"))
+    steps = fates.filter("leaked").groupBy("vm_id", "died").agg(F.count("*").alias("c"), F.sum("chunk_bytes").alias("b"))
+    wanted = total.withColumn("n", F.explode(F.array(*[F.lit(n) for n in deletions])))
+    each = wanted.join(steps, (wanted["vm_id"] == steps["vm_id"]) & (F.col("died") <= F.col("n")), "left").groupBy(wanted["vm_id"], "n", "own_bytes").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("c"), F.coalesce(F.sum("b"), F.lit(0)).alias("b"))
+    summed = each.groupBy("n").agg(F.sum("c").alias("leaked_chunks"), F.sum("b").alias("leaked_bytes"), F.sum("own_bytes").alias("private_bytes"), F.avg(F.col("b") / F.col("own_bytes")).alias("vm_mean_ratio"))
+    return summed.withColumn("leak_ratio", F.round(F.col("leaked_bytes") / F.col("private_bytes"), 9))
 
 
 # ---------------------------------------------------------------- exact methods
@@ -125,30 +157,61 @@ def repair_leaks(stored: DataFrame, recipe: DataFrame, live: list[int]) -> DataF
 local_exact = repair_leaks
 
 
-def mark_sweep(recipe: DataFrame, live: list[int], phases: int = 1) -> DataFrame:
-    """phase, freed_chunks, freed_bytes of the whole cluster: every phase marks one part of the chunk table against all recipes.
+def owner() -> Column:
+    """Whose table a chunk is in: its VM's, or the shared one (-1)."""
+    return F.when(F.col("hot"), F.lit(-1)).otherwise(F.col("vm_id")).cast("bigint").alias("owner")
+
 
-    One grouped pass does all phases here (the phase is a hash range); the cost model charges what re-reading for each would cost.
+def chunk_table(recipe: DataFrame) -> DataFrame:
+    return recipe.groupBy(owner(), "fp").agg(F.max("chunk_bytes").alias("chunk_bytes"))
+
+
+def _one_phase(chunks: DataFrame, recipes: DataFrame, marks: DataFrame | None, phase: int, phases: int) -> DataFrame:
+    """One row: phase, rows_read and marks_read (all rows of the recipes and of the kept marks), rows_held (this phase's part of the chunk table), freed_chunks, freed_bytes.
+
+    Rows of other phases are read and counted, but only those of this phase are moved.
+    """
+    mine = sweep_phase(F.col("fp"), phases) == phase
+    rows = recipes.select(owner(), "fp", F.lit(1).alias("_r"))
+    if marks is not None:
+        rows = rows.union(marks.select("owner", "fp", F.lit(0)))
+    used = rows.groupBy(F.when(mine, F.col("owner")).alias("owner"), F.when(mine, F.col("fp")).alias("fp")).agg(F.sum("_r").alias("_r"), F.count("*").alias("_n"))
+    both = chunks.filter(mine).withColumn("_held", F.lit(1)).join(used, ["owner", "fp"], "full_outer")
+    dead = F.col("_n").isNull()
+    every = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("bigint")
+    return both.agg(every("_r").alias("rows_read"), every(F.col("_n") - F.col("_r")).alias("marks_read"), F.count("_held").alias("rows_held"), F.count_if(dead).alias("freed_chunks"), every(F.when(dead, F.col("chunk_bytes"))).alias("freed_bytes")).select(F.lit(phase).alias("phase"), "*")
+
+
+def mark_sweep(chunks: DataFrame, recipes: DataFrame, phases: int = 1) -> DataFrame:
+    """Plain mark and sweep of the whole cluster: phase, rows_read, marks_read, rows_held, freed_chunks, freed_bytes.
+
+    chunks: owner, fp, chunk_bytes; recipes: those of all live snapshots. A phase holds one part of the chunk table and reads all recipes again, whatever VM they are of.
     """
-    marked = recipe.filter(F.col("version").isin(live)).select(F.when(F.col("hot"), F.lit(-1)).otherwise(F.col("vm_id")).alias("owner"), "fp").distinct()
-    table = recipe.groupBy(F.when(F.col("hot"), F.lit(-1)).otherwise(F.col("vm_id")).alias("owner"), "fp").agg(F.max("chunk_bytes").alias("chunk_bytes"))
-    dead = table.join(marked, ["owner", "fp"], "left_anti")
-    return dead.groupBy(sweep_phase(F.col("fp"), phases).alias("phase")).agg(F.count("*").alias("freed_chunks"), F.sum("chunk_bytes").alias("freed_bytes"))
+    return reduce(DataFrame.union, [_one_phase(chunks, recipes, None, i, phases) for i in range(phases)])
+
 
+def grouped(recipe: DataFrame, block: int) -> DataFrame:
+    """recipe with grp: the block of versions that a snapshot belongs to."""
+    return recipe.withColumn("grp", F.floor((F.col("version") - 1) / block).cast("int"))
 
-def grouped_sweep(recipe: DataFrame, live: list[int], block: int = 5, changed: list[int] = ()) -> DataFrame:
-    """vm_id, fp of private chunks nobody lists, and is_reread: groups (vm, block of versions) keep their own marks; only changed ones are read again."""
-    own = private(recipe).withColumn("grp", F.floor((F.col("version") - 1) / block).cast("int"))
-    alive = own.filter(F.col("version").isin(live))
-    groups = sorted({(v - 1) // block for v in changed})
-    marks = alive.filter(F.col("grp").isin(groups)).select("vm_id", "fp").union(alive.filter(~F.col("grp").isin(groups)).select("vm_id", "fp")).distinct()
-    return own.select("vm_id", "fp").distinct().join(marks, ["vm_id", "fp"], "left_anti")
+
+def grouped_sweep(chunks: DataFrame, changed: DataFrame, marks: DataFrame, phases: int = 1) -> DataFrame:
+    """The same where groups of snapshots keep what they use: recipes are read only of the groups that changed since (`changed`: their live ones), of the others the kept marks."""
+    return reduce(DataFrame.union, [_one_phase(chunks, changed, marks, i, phases) for i in range(phases)])
+
+
+def local_sweep(chunks: DataFrame, recipes: DataFrame) -> DataFrame:
+    """owner, rows_read, rows_held, freed_chunks, freed_bytes: each VM marks its own private chunks by its own live recipes, once. Shared chunks take no part."""
+    used = private(recipes).groupBy(owner(), "fp").agg(F.count("*").alias("_n"))
+    both = chunks.filter("owner >= 0").withColumn("_held", F.lit(1)).join(used, ["owner", "fp"], "full_outer")
+    dead = F.col("_n").isNull()
+    every = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("bigint")
+    return both.groupBy("owner").agg(every("_n").alias("rows_read"), F.count("_held").alias("rows_held"), F.count_if(dead).alias("freed_chunks"), every(F.when(dead, F.col("chunk_bytes"))).alias("freed_bytes"))
 
 
 def refcount(recipe: DataFrame, live: list[int]) -> DataFrame:
     """owner, fp, refs, chunk_bytes: exact reference counts, zero for what can go."""
-    owner = F.when(F.col("hot"), F.lit(-1)).otherwise(F.col("vm_id")).alias("owner")
-    return recipe.groupBy(owner, "fp").agg(F.count_if(F.col("version").isin(live)).alias("refs"), F.max("chunk_bytes").alias("chunk_bytes"))
+    return recipe.groupBy(owner(), "fp").agg(F.count_if(F.col("version").isin(live)).alias("refs"), F.max("chunk_bytes").alias("chunk_bytes"))
 
 
 def sweep_popular(recipe: DataFrame, live: list[int]) -> DataFrame:
@@ -161,6 +224,13 @@ def victims_keep_last(snapshots: DataFrame, keep: int) -> DataFrame:
     return snapshots.withColumn("_n", n).filter(F.col("_n") > keep).drop("_n")
 
 
+def victims_by_label(snapshots: DataFrame, keep: dict[str, int]) -> DataFrame:
+    """Of each VM and label (a column) the newest so many stay; labels that are not named keep none, null labels are never victims."""
+    n = F.row_number().over(Window.partitionBy("vm_id", "label").orderBy(F.desc("version")))
+    kept = F.coalesce(reduce(lambda a, x: a.when(F.col("label") == x[0], F.lit(x[1])), keep.items(), F.when(F.lit(False), F.lit(0))), F.lit(0))
+    return snapshots.withColumn("_n", n).filter(F.col("label").isNotNull() & (F.col("_n") > kept)).drop("_n")
+
+
 def usage_after(before: DataFrame, freed: DataFrame) -> DataFrame:
     """vm_id, bytes_before, bytes_freed, bytes_after: storage accounts right after a deletion."""
     b = before.groupBy("vm_id").agg(F.sum("chunk_bytes").alias("bytes_before"))
@@ -176,8 +246,7 @@ def deferred_accounting(fates: DataFrame, sweep_every: int) -> DataFrame:
 
 
 def restore_check(pieces: DataFrame, originals: DataFrame) -> DataFrame:
-    """key, ok: text put together again from its pieces by recipe order has the digest of the original."""
+    """key, built, ok: the digest of the text put together again from its pieces by recipe order, and whether it is the original's."""
     built = pieces.groupBy("key").agg(F.sha1(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("pos", "piece"))), lambda x: x["piece"]), "").cast("binary")).alias("built"))
-    return originals.join(built, "key", "left").select("key", F.coalesce(F.col("built") == F.col("original"), F.col("original") == F.sha1(F.lit("").cast("binary"))).alias("ok"))
-
-
+    whole = F.coalesce("built", F.sha1(F.lit("").cast("binary")))
+    return originals.join(built, "key", "left").select("key", whole.alias("built"), (whole == F.col("original")).alias("ok"))

@@ -9,9 +9,14 @@ CTE = {
     "sized": "sized AS (SELECT vm_id, fp, bool_or(hot) AS hot, max(b) AS chunk_bytes FROM base GROUP BY 1, 2)",
     "recipe": """recipe AS (SELECT DISTINCT base.vm_id, CAST(v AS INTEGER) AS version, base.fp, sized.hot, sized.chunk_bytes
   FROM base JOIN range(1, 11) AS r(v) ON m BETWEEN 25 + v AND 64 + v JOIN sized ON base.vm_id = sized.vm_id AND base.fp = sized.fp)""",
-    "long_recipe": """recipe AS (SELECT DISTINCT base.vm_id, CAST(v AS INTEGER) AS version, base.fp, sized.hot, sized.chunk_bytes
-  FROM base JOIN range(1, 45) AS r(v) ON m BETWEEN v - 1 AND v + 38 JOIN sized ON base.vm_id = sized.vm_id AND base.fp = sized.fp)""",
+    "runs": """runs AS (SELECT vm_id, fp, h1, h2, greatest(u - 38, 1) AS first, least(u + 1, 255) AS last, max(b) OVER (PARTITION BY vm_id, fp) AS chunk_bytes FROM
+  (SELECT CAST(l_suppkey % 25 AS BIGINT) AS vm_id, CAST(floor(date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) / 8.0) AS INTEGER) AS u, sha1('R' || (l_orderkey * 8 + l_linenumber)) AS fp, ('0x' || substr(sha1('R' || (l_orderkey * 8 + l_linenumber)), 1, 8))::BIGINT AS h1, ('0x' || substr(sha1('R' || (l_orderkey * 8 + l_linenumber)), 9, 8))::BIGINT AS h2,
+  CAST(1024 * p_size AS BIGINT) AS b FROM lineitem JOIN part ON l_partkey = p_partkey WHERE l_partkey % 25 <> 0) WHERE greatest(u - 38, 1) <= least(u + 1, 255))""",
     "private": "private AS (SELECT vm_id, version, fp, chunk_bytes, ('0x' || substr(fp, 1, 8))::BIGINT AS h1, ('0x' || substr(fp, 9, 8))::BIGINT AS h2 FROM recipe WHERE NOT hot)",
+    "sizes": """sizes AS (SELECT vm_id, u, u + (u * 225 + 999) // 1000 AS capacity, CAST(ceil(-(u + (u * 225 + 999) // 1000) * ln(0.01) / pow(ln(2.0), 2)) AS BIGINT) AS z FROM
+  (SELECT vm_id, count(*) AS u FROM (SELECT vm_id, version, min(version) OVER (PARTITION BY vm_id) AS f FROM private) WHERE version = f GROUP BY 1))""",
+    "owned": "owned AS (SELECT CASE WHEN hot THEN -1 ELSE vm_id END AS owner, version, fp, chunk_bytes FROM recipe)",
+    "dead": "dead AS (SELECT owner, fp, max(chunk_bytes) AS chunk_bytes FROM owned GROUP BY 1, 2 HAVING max(version) = 1)",
     "lasts": "lasts AS (SELECT vm_id, fp, max(version) AS died, max(chunk_bytes) AS chunk_bytes, any_value(h1) AS h1, any_value(h2) AS h2 FROM private GROUP BY 1, 2)",
     "lastbits": "lastbits AS (SELECT vm_id, fp, died, chunk_bytes, (h1 + i * h2) % 13067 AS bit FROM lasts, range(0, 7) AS r(i))",
     "lives": "lives AS (SELECT vm_id, bit, max(died) AS until FROM lastbits GROUP BY 1, 2)",

@@ -42,15 +42,16 @@ def month_number(day: Column) -> Column:
     return ((F.year(day) - 1995) * 12 + F.month(day) - 1).cast("int")
 
 
-def chain_parts(spark: SparkSession, sf_dir: str, vms: int = 25, hot_every: int = 25) -> DataFrame:
-    """vm_id, m (ship month), fp, hot, chunk_bytes of every order line: what snapshots are made of."""
+def chain_parts(spark: SparkSession, sf_dir: str, vms: int = 25, hot_every: int = 25, day: bool = False) -> DataFrame:
+    """vm_id, m (ship month), fp, hot, chunk_bytes (and day) of every order line: what snapshots are made of."""
     lines = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_shipdate")
     parts = load(spark, sf_dir, "part").select("p_partkey", "p_size")
     hot = F.col("l_partkey") % hot_every == 0
     key = F.when(hot, F.concat(F.lit("P"), F.col("l_partkey").cast("string"))).otherwise(F.concat(F.lit("R"), (F.col("l_orderkey") * 8 + F.col("l_linenumber")).cast("string")))
     return lines.join(parts, F.col("l_partkey") == F.col("p_partkey")).select(
-        (F.col("l_suppkey") % vms).alias("vm_id"), month_number(F.col("l_shipdate")).alias("m"), fingerprint(key).alias("fp"), hot.alias("hot"), (F.col("p_size") * 1024).cast("bigint").alias("chunk_bytes")
-    )
+        (F.col("l_suppkey") % vms).alias("vm_id"), month_number(F.col("l_shipdate")).alias("m"), fingerprint(key).alias("fp"), hot.alias("hot"), (F.col("p_size") * 1024).cast("bigint").alias("chunk_bytes"),
+        *([F.to_date("l_shipdate").alias("day")] if day else []),
+    )
 
 
 def chain_recipe(spark: SparkSession, sf_dir: str, versions: int = 10, first_month: int = 25, window: int = 40) -> DataFrame:
@@ -65,9 +66,16 @@ def chain_recipe(spark: SparkSession, sf_dir: str, versions: int = 10, first_mon
     return held.select("vm_id", F.explode(F.array_distinct(F.flatten(spans))).alias("version"), "fp", "hot", "chunk_bytes")
 
 
-def long_chain(spark: SparkSession, sf_dir: str, window: int = 40) -> DataFrame:
-    """The same over all months: one version for every window."""
-    return chain_recipe(spark, sf_dir, versions=83 - window + 1, first_month=-1, window=window)
+def chain_runs(spark: SparkSession, sf_dir: str, versions: int = 255, days: int = 8, window: int = 40) -> DataFrame:
+    """vm_id, fp, first, last, hot, chunk_bytes: a long chain as stretches of versions. Time goes in units of so many days from 1995 on; version v holds the units v - 1 .. v + window - 2.
+
+    Each version drops and adds 1 / window of the content. A chunk that is ordered in several units has several stretches, which may overlap; nothing is spread over versions.
+    """
+    unit = F.floor(F.datediff(F.col("day"), F.lit("1995-01-01").cast("date")) / days).cast("int")
+    rows = chain_parts(spark, sf_dir, day=True).select("vm_id", "fp", "hot", "chunk_bytes", unit.alias("u"))
+    sized = rows.groupBy("vm_id", "fp").agg(F.max("hot").alias("hot"), F.max("chunk_bytes").alias("chunk_bytes"), F.collect_set("u").alias("us"))
+    spans = sized.select("vm_id", "fp", "hot", "chunk_bytes", F.explode("us").alias("u"))
+    return spans.select("vm_id", "fp", F.greatest(F.col("u") - window + 2, F.lit(1)).alias("first"), F.least(F.col("u") + 1, F.lit(versions)).alias("last"), "hot", "chunk_bytes").filter("first <= last")
 
 
 def power_vm(vms: int, power: float) -> Column:

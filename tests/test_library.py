@@ -15,7 +15,7 @@ from snapfold.functions import models, sqlfuncs
 from snapfold.functions.fingerprint import bloom_bits, fingerprint, home_machine
 from snapfold.operators import dedup, deletion, relops, rounds
 from snapfold.plans import queries, simulate
-from snapfold.sources import sinks, tables
+from snapfold.sources import sinks, store, tables
 from snapfold.streaming import detect
 
 TABLES = list(tables.SCHEMAS)
@@ -60,7 +60,7 @@ def test_runs(spark, sf, name):
 def test_entry(spark):
     import __spark_entry__ as e
 
-    assert e.entry(spark).count() == 5
+    assert e.entry(spark).count() == 10  # five deletions, in both orders
     assert set(e.oracle_sql()) <= set(e.queries())
 
 
@@ -253,17 +253,81 @@ def test_exact_methods_agree(spark, chain):
     live = list(range(3, 11))
     exact = {(r.vm_id, r.fp) for r in deletion.local_exact(deletion.stored_private(chain), chain, live).collect()}
     assert exact == {(r.owner, r.fp) for r in deletion.refcount(chain, live).filter("refs = 0 and owner >= 0").collect()}
-    assert exact == {(r.vm_id, r.fp) for r in deletion.grouped_sweep(chain, live, 5, [1, 2]).collect()}
-    totals = {p: deletion.mark_sweep(chain, live, p).agg(F.sum("freed_chunks"), F.sum("freed_bytes")).first() for p in (1, 7, 25)}
-    assert len(set(totals.values())) == 1
+    chunks, kept = deletion.chunk_table(chain), chain.filter(F.col("version").isin(live))
+    assert sum(r.freed_chunks for r in deletion.local_sweep(chunks, kept).collect()) == len(exact)
+    totals = {p: deletion.mark_sweep(chunks, kept, p).agg(F.sum("freed_chunks"), F.sum("freed_bytes"), F.sum("rows_read") / p, F.sum("rows_held")).first() for p in (1, 2, 7)}
+    assert len(set(totals.values())) == 1 and totals[1][0] >= len(exact) and totals[1][2] == kept.count() and totals[1][3] == chunks.count()
+
+
+def test_grouped_sweep_reads_less_and_frees_the_same(spark, chain):
+    """Whatever snapshots go: recipes are read of their groups only, and the marks written anew serve the next sweep."""
+    kept = store.Store(spark, sinks.fresh(spark, "store")).create(chain)
+    gone: list[int] = []
+    for victims in ([1], [7, 8], [2, 3, 4, 5], [6, 9]):
+        gone += victims
+        live = [v for v in range(1, 11) if v not in gone]
+        groups = sorted({(v - 1) // 5 for v in victims})
+        changed = kept.recipes([v for v in live if (v - 1) // 5 in groups])
+        got = deletion.grouped_sweep(kept.chunks(), changed, kept.marks([g for g in (0, 1) if g not in groups]), 2).agg(F.sum("rows_read"), F.sum("freed_chunks"), F.sum("freed_bytes")).first()
+        want = deletion.mark_sweep(kept.chunks(), kept.recipes(live), 2).agg(F.sum("rows_read"), F.sum("freed_chunks"), F.sum("freed_bytes")).first()
+        skipped = any((v - 1) // 5 not in groups for v in live)
+        assert got[1:] == want[1:] and want[1] > 0 and (got[0] < want[0] if skipped else got[0] == want[0])
+        kept.mark(changed, groups)
+    plan = kept.recipes([2, 3])._jdf.queryExecution().toString()
+    assert "PartitionFilters" in plan and "version" in plan
+
+
+def test_fast_deletion_reads_victims_and_summaries_only(spark, sf, chain):
+    kept = store.Store(spark, sinks.fresh(spark, "store")).create(chain.filter("version <= 9"))
+    kept.summarise(chain.filter("version = 10"))  # a snapshot created later
+    fast = deletion.fast_delete(chain.filter("version in (1, 2)"), kept.summaries(list(range(3, 11))), kept.sizes(), 7)
+    v = deletion.judged(fast, chain.filter("version > 2"))
+    assert v.filter("not is_dead and not passes").count() == 0 and v.filter("is_dead and not passes").count() > 0.9 * v.filter("is_dead").count() > 0
+    sizes = {r.vm_id: r for r in kept.sizes().collect()}
+    bits = {r.vm_id: r.n for r in deletion.merge_summaries(kept.summaries()).groupBy("vm_id").agg(F.sum(F.bitmap_count("bits")).alias("n")).collect()}
+    assert all(bits[i] < s.z and s.z > 9 * s.u for i, s in sizes.items()) and len({s.z for s in sizes.values()}) > 1
+    stored = queries.QUERIES["q_approx_delete"](spark, sf)._jdf.queryExecution().toString()
+    assert "summaries" in stored and "/chunks" not in stored and stored.count("/recipes") and "lineitem" not in stored
+
+
+def test_sliding_deletion_by_brute_force(spark):
+    rng = np.random.default_rng(5)
+    rows = [(1, hashlib.sha1(str(c).encode()).hexdigest(), int(a), int(a + rng.integers(0, 6)), 10) for c in range(150) for a in rng.integers(1, 25, rng.integers(1, 3))]
+    z, j, live, top = 211, 3, 4, 26
+    runs = spark.createDataFrame(rows, "vm_id int, fp string, first int, last int, chunk_bytes int")
+    got = {r.fp: (r.died, r.leaked) for r in deletion.delete_sliding(runs, z, j, live, top).collect()}
+    bits = lambda f: {(int(f[:8], 16) + i * int(f[8:16], 16)) % z for i in range(j)}
+    held = {v: {r[1] for r in rows if r[2] <= v <= r[3]} for v in range(1, 40)}
+    want = {}
+    for v in range(1, top - live + 1):
+        full = set().union(*[bits(f) for w in range(v + 1, v + live + 1) for f in held[w]]) if any(held[w] for w in range(v + 1, v + live + 1)) else set()
+        for f in held[v]:
+            if max(r[3] for r in rows if r[1] == f) == v:
+                want[f] = (v, bits(f) <= full)
+    assert got == want and any(x for _, x in want.values()) and not all(x for _, x in want.values())
+
+
+def test_table_3_ranks_the_methods_as_reported(spark):
+    t = {(r.method, r.p): r for r in queries.QUERIES["q_table3"](spark, "/root/testdata/sf0.01").collect()}
+    for p in (4, 8):
+        s = {m: t[m, p].seconds for m in ("mark_sweep", "grouped", "local", "approximate", "repair")}
+        assert s["approximate"] < s["local"] == s["repair"] < s["grouped"] < s["mark_sweep"] and 0.3 < s["grouped"] / s["mark_sweep"] < 0.6
+        assert t["mark_sweep", p].freed_chunks == t["grouped", p].freed_chunks >= t["local", p].freed_chunks == t["approximate", p].freed_chunks + t["repair", p].freed_chunks
+        assert t["approximate", p].memory_bytes < t["local", p].memory_bytes
+    assert t["mark_sweep", 8].seconds / t["mark_sweep", 4].seconds > 1.1  # p phases on p machines: only contention makes it slower
+
+
+def test_labels_decide_what_goes(spark):
+    rows = [(1, v, x) for v, x in enumerate(["daily", "daily", "weekly", None, "daily", "other"], 1)]
+    gone = deletion.victims_by_label(spark.createDataFrame(rows, "vm_id int, version int, label string"), {"daily": 2, "weekly": 1})
+    assert sorted(r.version for r in gone.collect()) == [1, 6]
 
 
 def test_or_of_summaries_is_summary_of_union(chain):
     merged = deletion.merge_summaries(deletion.summarise(chain, 32768, 5))
     union = deletion.summarise(chain.withColumn("version", F.lit(1)).distinct(), 32768, 5)
     assert rows_of(merged.select("vm_id", "bucket", F.hex("bits").alias("b")).toPandas()) == rows_of(union.select("vm_id", "bucket", F.hex("bits").alias("b")).toPandas())
-    with pytest.raises(ValueError):
-        deletion.summarise(chain, 1000, 5)
+    assert deletion.summarise(chain, 1000, 5).agg(F.max(F.bitmap_count("bits"))).first()[0] <= 1000
 
 
 def test_bitmap_and_positions_agree(chain):
@@ -293,7 +357,7 @@ def test_sequence_by_brute_force(spark):
 
 def test_leak_stays_near_the_estimate(spark):
     for r in queries.QUERIES["q_table4"](spark, "/root/testdata/sf0.01").collect():
-        assert r.measured_percent <= 1.3 * r.estimated_percent
+        assert 0 < r.measured_percent <= 1.3 * r.estimated_percent and r.vm_mean_percent <= 1.5 * r.estimated_percent
 
 
 # ---------------------------------------------------------------- behaviour
