@@ -15,7 +15,7 @@ import pyarrow as pa
 
 #: Any odd multiplier gives an exact rolling hash modulo 2**64; this one is the 64-bit golden ratio, made odd.
 BASE = np.uint64(0x9E3779B97F4A7C15)
-CHUNK = 1 << 20
+CHUNK = 1 << 19
 SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -14,14 +15,23 @@ from ..session import importable
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+#: Rows of an Arrow batch. Texts are long: with Spark's own 10 000 a batch is tens of MB, in the JVM and in the worker, and once more where it is cast.
+BATCH_ROWS = 1000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    setting = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(setting)) <= BATCH_ROWS:
+        spark.conf.set(setting, str(BATCH_ROWS))
     return importable(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one is made only where the cluster names none."""
+    """The folder that driver and executors share: the session's spark.checkpoint.dir. Where it is unset, a session in one process makes its own; a cluster must name one."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         named = f"file://{tempfile.mkdtemp(prefix='shared-')}"
         spark.conf.set("spark.checkpoint.dir", named)
     return named
@@ -32,7 +42,39 @@ def materialize(df: DataFrame, what: str = "stage") -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stage_path = path
+    return out
+
+
+def discard(*stages: DataFrame) -> None:
+    """Delete written tables that nothing will read again."""
+    for df in stages:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._stage_path)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def unused(name: str, *tables: DataFrame) -> str:
+    """The name, with as many marks before it as it takes to be no column of the tables."""
+    taken = {c.lower() for t in tables for c in t.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
+#: Rows of a small table (one row a key, some numbers each) that go to every executor; beyond that, keys are salted.
+SMALL_ROWS, SALTS = 50_000, 32
+
+
+def join_by_key(rows: DataFrame, table: DataFrame, keys: list[str], n: int) -> DataFrame:
+    """rows with the columns of table, which has n rows, one a key: however many rows a key has, no task gets all of them.
+
+    Small tables are broadcast; of larger ones each row is sent once for each salt, and rows are dealt over the salts.
+    """
+    if n <= SMALL_ROWS:
+        return rows.join(F.broadcast(table), keys)
+    salted = table.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int")).join(salted, [*keys, "_salt"]).drop("_salt")
 
 
 def n_words(text: Column | str) -> Column:
@@ -53,10 +95,10 @@ def bucket_hash(n: int, *parts: Column) -> Column:
 def hash_sample(df: DataFrame, key: Column, n: int) -> DataFrame:
     """About n rows of df, those with the least hash of the key (all if there are no more): a filter, so no task sends more than its share.
 
-    Equal keys have equal hashes; a limit of 2 n holds the bound where a key is very frequent.
+    Equal keys have equal hashes; where a key is very frequent, the least 2 n rows by hash and then by all columns hold the bound.
     """
     total = df.count()
     if total <= n:
         return df
     share = int((1 << 62) * (n / total)) * 4 - (1 << 63)
-    return df.filter(F.xxhash64(key) < F.lit(share)).limit(2 * n)
+    return df.filter(F.xxhash64(key) < F.lit(share)).orderBy(F.xxhash64(key), *[F.col(f"`{c}`") for c in df.columns]).limit(2 * n)

@@ -29,7 +29,7 @@ PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 END_ID = 1
 END = END_ID.to_bytes(4, "little")
 #: Words kept with their ids in a worker. Only a cache: other words are encoded anew.
-CACHED_WORDS = 500_000
+CACHED_WORDS = 150_000
 
 
 @dataclass(frozen=True)
