@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytekernel import Chunk, chunks, longs, mix64, tidied
-from .common import materialize
+from .common import materialize, unused
 from .components import connected_components
 
 
@@ -339,5 +339,6 @@ def verified(docs: DataFrame, pairs: DataFrame, s: NearSettings) -> DataFrame:
 
 def drop_near_duplicates(docs: DataFrame, settings: NearSettings = NearSettings()) -> DataFrame:
     """docs without all but the least doc_id of each component; columns as before. Documents with null doc_id stay."""
-    found = near_duplicates(docs, settings).filter("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(found, F.col("doc_id") == F.col("_gone"), "left_anti")
+    name = unused("_gone", docs)
+    found = near_duplicates(docs, settings).filter("not kept").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(found, F.col("doc_id") == F.col(name), "left_anti")

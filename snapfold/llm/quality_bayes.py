@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytekernel import Chunk, chunks, longs, mix64, tidied
-from .common import materialize
+from .common import materialize, unused
 
 
 @dataclass(frozen=True)
@@ -226,5 +226,6 @@ def score_quality(docs: DataFrame, labels: DataFrame, host: Column, path: Column
 
 def keep_good(docs: DataFrame, labels: DataFrame, host: Column, path: Column, settings: QualitySettings = QualitySettings()) -> DataFrame:
     """docs without those that the classifier rejects; columns as before. A doc_id goes if any of its rows is rejected; rows with null doc_id stay."""
-    gone = score_quality(docs, labels, host, path, settings).filter("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    name = unused("_gone", docs)
+    gone = score_quality(docs, labels, host, path, settings).filter("not kept and doc_id is not null").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(gone, F.col("doc_id") == F.col(name), "left_anti")
