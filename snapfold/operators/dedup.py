@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.fingerprint import fingerprint, home_machine, local_slot
+from ..sources.sinks import overwrite_partitions, staged
 
 # ---------------------------------------------------------------- chunking
 
@@ -26,7 +27,7 @@ def by_delimiter(df: DataFrame, text: str, mark: str) -> DataFrame:
     return df.select("*", F.posexplode(F.split(text, mark, -1)).alias("chunk_no", "piece")).drop(text).filter("piece <> ''")
 
 
-def gear_table() -> np.ndarray:
+def _gear_table() -> np.ndarray:
     """256 pseudo-random words by a linear congruential rule."""
     x, out = 0x9E3779B97F4A7C15, []
     for _ in range(256):
@@ -35,12 +36,15 @@ def gear_table() -> np.ndarray:
     return np.array(out, np.uint64)
 
 
+GEAR = _gear_table()
+
+
 def boundaries(data: np.ndarray, least: int, average: int, most: int, width: int = 32) -> list[int]:
     """Ends of content-defined chunks: places where a hash of the last `width` bytes is 0 modulo the average (a power of two), within [least, most]."""
     n = len(data)
     if n == 0:
         return []
-    g = gear_table()[data]
+    g = GEAR[data]
     rolled = np.zeros(n, np.uint64)
     for k in range(min(width, n)):  # sum of shifted table words: depends on the last `width` bytes only
         rolled[k:] += g[: n - k] << np.uint64(k)
@@ -208,9 +212,23 @@ def place(df: DataFrame, p: int, q: int) -> DataFrame:
     return df.withColumn("home_machine", home_machine(F.col("fp"), p)).withColumn("slot", local_slot(F.col("fp"), q))
 
 
-def absorb(index: DataFrame, candidates: DataFrame) -> DataFrame:
-    """The index with new fingerprints, each once."""
-    return index.select("fp").union(candidates.select("fp")).distinct()
+def touched_slots(index: DataFrame, candidates: DataFrame, p: int, q: int) -> DataFrame:
+    """fp, home_machine, slot, is_new of the slots that candidates (fp) change, whole: what has to be written anew. Slots without a new fingerprint are not in it.
+
+    index: fp, home_machine, slot.
+    """
+    slots = ["home_machine", "slot"]
+    new = place(candidates.select("fp").distinct(), p, q).join(index.select("fp", *slots), ["fp", *slots], "left_anti")
+    old = index.select("fp", *slots).join(new.select(*slots).distinct(), slots, "left_semi")
+    return old.withColumn("is_new", F.lit(False)).unionByName(new.withColumn("is_new", F.lit(True))).select("fp", *slots, "is_new")
+
+
+def update_index(path: str, candidates: DataFrame, p: int, q: int) -> DataFrame:
+    """Absorb candidates into the index at `path`, a table in folders by home machine and slot; only the folders of touched slots are replaced. Returns the rows that were written."""
+    spark = candidates.sparkSession
+    made = staged(touched_slots(spark.read.parquet(path), candidates, p, q), "slots")
+    overwrite_partitions(made.drop("is_new"), path, "home_machine", "slot")
+    return made
 
 
 def probe(requests: DataFrame, index: DataFrame, how: str = "auto") -> DataFrame:

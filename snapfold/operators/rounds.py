@@ -4,10 +4,10 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .dedup import place
+from .dedup import place, probe
 
 
 def assign(fleet: DataFrame, k: int, order: str = "small_first", balance: str = "count") -> DataFrame:
@@ -32,9 +32,11 @@ def split_large(fleet: DataFrame, limit: float = 1.0) -> DataFrame:
 
 
 def append_recipes(parts: DataFrame) -> DataFrame:
-    """vm_id, n, recipe_fp: the slices' references put one behind the other, as the digest of the whole list."""
-    listed = parts.groupBy("vm_id").agg(F.count("*").alias("n"), F.array_sort(F.collect_list(F.struct("sub_vm", "pos", "fp"))).alias("_all"))
-    return listed.select("vm_id", "n", F.sha1(F.array_join(F.transform("_all", lambda x: x["fp"]), "").cast("binary")).alias("recipe_fp"))
+    """vm_id, n, recipe_fp: the slices' references put one behind the other, as the digest of the slices' digests. No row is larger than a slice, which is a mean VM's size."""
+    slices = parts.groupBy("vm_id", "sub_vm").agg(F.count("*").alias("n"), F.array_sort(F.collect_list(F.struct("pos", "fp"))).alias("_all"))
+    digests = slices.select("vm_id", "sub_vm", "n", F.sha1(F.array_join(F.transform("_all", lambda x: x["fp"]), "").cast("binary")).alias("_d"))
+    listed = digests.groupBy("vm_id").agg(F.sum("n").alias("n"), F.array_sort(F.collect_list(F.struct("sub_vm", "_d"))).alias("_s"))
+    return listed.select("vm_id", "n", F.sha1(F.array_join(F.transform("_s", lambda x: x["_d"]), "").cast("binary")).alias("recipe_fp"))
 
 
 def renumber(parts: DataFrame) -> DataFrame:
@@ -52,10 +54,16 @@ def requests(undetermined: DataFrame, scheduled: DataFrame, p: int, q: int) -> D
 
 
 def compare_round(asked: DataFrame, index: DataFrame, round_no: int) -> DataFrame:
-    """Answers of one round: each task holds one slot's entries and that slot's requests, so memory is a slot's."""
+    """Answers of one round, slot by slot.
+
+    Entries and requests are dealt by (home machine, slot), so a slot is in one task with all that is asked of it; a task sorts by slot and fingerprint and goes through its slots
+    in turn. What it holds is the rows of one fingerprint: neither the index nor a slot has to fit in memory, whatever q is.
+    """
     here = asked.filter(F.col("round_no") == round_no)
-    entries = index.select("fp", "home_machine", "slot").withColumn("_hit", F.lit(True)).hint("shuffle_hash")
-    return here.join(entries, ["home_machine", "slot", "fp"], "left").withColumn("is_dup", F.coalesce("_hit", F.lit(False))).drop("_hit")
+    entries = index.select("fp", "home_machine", "slot").withColumn("_entry", F.lit(True))
+    both = here.withColumn("_entry", F.lit(False)).unionByName(entries, allowMissingColumns=True).repartition("home_machine", "slot")
+    hit = F.max("_entry").over(Window.partitionBy("home_machine", "slot", "fp"))
+    return both.withColumn("is_dup", hit).filter(~F.col("_entry")).drop("_entry")
 
 
 def answer(asked: DataFrame, index: DataFrame, mode: str = "never") -> DataFrame:
@@ -90,17 +98,27 @@ def ship(chunks: DataFrame, answers: DataFrame) -> DataFrame:
     return chunks.groupBy("vm_id", "fp").agg(F.max("chunk_bytes").alias("chunk_bytes")).join(dup, ["vm_id", "fp"], "left_anti")
 
 
-def apply_timeout(asked: DataFrame, deadline_s: int, mode: str = "assume_unique", index: DataFrame | None = None, p: int = 25) -> DataFrame:
-    """asked (vm_id, fp, asked_at, delay_s, is_dup) with status: duplicate, unique, assumed_unique or reassigned.
+def is_late(deadline_s: int) -> Column:
+    """No answer by the deadline."""
+    return F.col("delay_s").isNull() | (F.col("delay_s") > deadline_s)
+
+
+def apply_timeout(asked: DataFrame, deadline_s: int) -> DataFrame:
+    """asked (vm_id, fp, asked_at, delay_s, is_dup) with status: duplicate, unique or assumed_unique: without an answer by the deadline a chunk counts as unique."""
+    base = F.when(F.col("is_dup"), "duplicate").otherwise("unique")
+    return asked.withColumn("status", F.when(is_late(deadline_s), "assumed_unique").otherwise(base))
+
 
-    Without an answer by the deadline a chunk counts as unique, or its detection moves to the next machine, which probes the index again.
+def reassign(asked: DataFrame, index: DataFrame, deadline_s: int, p: int) -> DataFrame:
+    """The same where late requests move to the next machine, which detects anew: it probes the index as it is now and throws a late first answer away.
+
+    status: duplicate, unique, reassigned_duplicate, reassigned_unique; home_machine is the one that answered. Only late requests are probed.
     """
-    late = F.col("delay_s").isNull() | (F.col("delay_s") > deadline_s)
+    timed = asked.withColumn("_late", is_late(deadline_s))
+    moved = timed.filter("_late").drop("is_dup").withColumn("home_machine", ((F.col("home_machine") + 1) % p).cast("int"))
+    every = timed.filter("not _late").unionByName(probe(moved, index))
     base = F.when(F.col("is_dup"), "duplicate").otherwise("unique")
-    if mode == "assume_unique":
-        return asked.withColumn("status", F.when(late, "assumed_unique").otherwise(base))
-    moved = asked.withColumn("home_machine", F.when(late, (F.col("home_machine") + 1) % p).otherwise(F.col("home_machine")))
-    return moved.withColumn("status", F.when(late, F.concat(F.lit("reassigned_"), base)).otherwise(base))
+    return every.withColumn("status", F.when(F.col("_late"), F.concat(F.lit("reassigned_"), base)).otherwise(base)).drop("_late")
 
 
 def stragglers(times: DataFrame, factor: float = 1.5) -> DataFrame:
@@ -136,3 +154,15 @@ def global_sweep(stored: DataFrame) -> DataFrame:
 def global_cleanup(stored: DataFrame) -> DataFrame:
     """fp, keeper, copies, freed_bytes of the fingerprints stored more than once, by one partial aggregation."""
     return stored.groupBy("fp").agg(F.min("owner_vm").alias("keeper"), F.count("*").alias("copies"), (F.sum("chunk_bytes") - F.max("chunk_bytes")).alias("freed_bytes")).filter("copies > 1")
+
+
+def rewrite_recipes(recipes: DataFrame, stored: DataFrame) -> DataFrame:
+    """recipes (vm_id, ..., fp) with stored_at, the owner of the copy that stays after the cleanup, and is_moved: the reference pointed to a copy that goes.
+
+    Before it, a reference points to its own VM's copy if there is one, else to the shared one (-1).
+    """
+    swept = global_sweep(stored)
+    own = swept.select(F.col("owner_vm").alias("vm_id"), "fp", F.col("freed").alias("_freed"))
+    keepers = swept.groupBy("fp").agg(F.min("keeper").alias("stored_at"))
+    found = recipes.join(own, ["vm_id", "fp"], "left").join(keepers, "fp")
+    return found.withColumn("is_moved", F.coalesce("_freed", F.lit(False))).drop("_freed")

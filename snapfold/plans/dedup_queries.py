@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.fingerprint import fingerprint
 from ..operators import dedup, rounds
-from ..sources import tables
+from ..sources import sinks, tables
 from .oracles import HOME, SLOT, TEXT, sql
 from .registry import Registry
 
@@ -260,13 +260,11 @@ def q_ship_list(spark, d):
 @reg.add()
 def q_round_loop(spark, d):
     """The loop of three rounds, each written to the shared folder; equals the one-plan answer when nothing is absorbed."""
-    from ..sources.sinks import shared_folder
-
-    got = rounds.run(asked(spark, d), dedup.place(popular_set(spark, d), P, Q), 3, shared_folder(spark))
+    got = rounds.run(asked(spark, d), dedup.place(popular_set(spark, d), P, Q), 3, sinks.shared_folder(spark))
     return dedup.shipped(got, ["round_no"])
 
 
-@reg.add(sql("chunks", """SELECT vm_id, count(*) AS n, sha1(string_agg(fp, '' ORDER BY doc_id % 3, doc_id * 100000 + chunk_no, fp)) AS recipe_fp FROM chunks GROUP BY 1"""))
+@reg.add(sql("chunks", """SELECT vm_id, CAST(sum(n) AS BIGINT) AS n, sha1(string_agg(d, '' ORDER BY sub_vm)) AS recipe_fp FROM (SELECT vm_id, doc_id % 3 AS sub_vm, count(*) AS n, sha1(string_agg(fp, '' ORDER BY doc_id * 100000 + chunk_no, fp)) AS d FROM chunks GROUP BY 1, 2) GROUP BY 1"""))
 def q_recipe_append(spark, d):
     c = tables.text_chunks(spark, d)
     return rounds.append_recipes(c.select("vm_id", (F.col("doc_id") % 3).alias("sub_vm"), (F.col("doc_id") * 100000 + F.col("chunk_no")).alias("pos"), "fp"))
@@ -287,9 +285,12 @@ def q_timeout_fallback(spark, d):
     return rounds.apply_timeout(answered_requests(spark, d), 60).groupBy(F.date_format("asked_at", "yyyy-MM-dd").alias("day"), "status").agg(F.count("*").alias("requests"))
 
 
-@reg.add(f"WITH {_STREAM} SELECT CASE WHEN {_LATE} THEN 'reassigned_' ELSE '' END || CASE WHEN fp IN (SELECT fp FROM keys) THEN 'duplicate' ELSE 'unique' END AS status, CASE WHEN {_LATE} THEN CAST(({HOME} + 1) % 25 AS INTEGER) ELSE {HOME} END AS home_machine, count(*) AS requests FROM requests GROUP BY 1, 2")
+@reg.add(f"WITH {_STREAM}, now AS (SELECT fp FROM (SELECT fp, row_number() OVER (ORDER BY count(DISTINCT vm_id) DESC, fp) AS rv FROM requests GROUP BY fp) WHERE rv <= 35) SELECT CASE WHEN {_LATE} THEN 'reassigned_' ELSE '' END || CASE WHEN fp IN (SELECT fp FROM keys) OR ({_LATE} AND fp IN (SELECT fp FROM now)) THEN 'duplicate' ELSE 'unique' END AS status, CASE WHEN {_LATE} THEN CAST(({HOME} + 1) % 25 AS INTEGER) ELSE {HOME} END AS home_machine, count(*) AS requests FROM requests GROUP BY 1, 2")
 def q_timeout_reassign(spark, d):
-    return rounds.apply_timeout(answered_requests(spark, d), 60, "reassign").groupBy("status", "home_machine").agg(F.count("*").alias("requests"))
+    """The index has grown since the first requests: what the next machine is asked again, it finds there."""
+    r = tables.stream_requests(spark, d)
+    now = dedup.select_top(dedup.popularity(r.withColumn("chunk_bytes", F.lit(1))), 0.35, "vms")
+    return rounds.reassign(answered_requests(spark, d), now, 60, P).groupBy("status", "home_machine").agg(F.count("*").alias("requests"))
 
 
 @reg.add(sql(TEXT + " undet", """, stored AS (SELECT vm_id, fp, chunk_bytes FROM undet WHERE fp NOT IN (SELECT fp FROM popular) UNION ALL SELECT ' shared', fp, chunk_bytes FROM popular)
@@ -301,6 +302,32 @@ def q_global_cleanup(spark, d):
     return rounds.global_cleanup(own.union(pop.select(F.lit(" shared").alias("owner_vm"), "fp", "chunk_bytes")))
 
 
+_STORED = """, stored AS (SELECT vm_id, fp, chunk_bytes FROM undet WHERE fp NOT IN (SELECT fp FROM popular) UNION ALL SELECT ' shared', fp, chunk_bytes FROM popular)"""
+
+
+@reg.add(sql(TEXT + " undet", _STORED + ", k AS (SELECT fp, min(vm_id) AS keeper FROM stored GROUP BY 1) SELECT c.vm_id, k.keeper AS stored_at, count(*) AS refs, count(*) FILTER (s.vm_id IS NOT NULL AND k.keeper <> s.vm_id) AS moved FROM chunks c JOIN k USING (fp) LEFT JOIN stored s ON s.vm_id = c.vm_id AND s.fp = c.fp GROUP BY 1, 2"))
+def q_cleanup_recipes(spark, d):
+    """After the cleanup: where each VM's references point, and how many of them had to be rewritten."""
+    pop = popular_set(spark, d)
+    own = text_requests(spark, d).join(pop.select("fp"), "fp", "left_anti").select(F.col("vm_id").alias("owner_vm"), "fp", "chunk_bytes")
+    stored = own.union(pop.select(F.lit(" shared").alias("owner_vm"), "fp", "chunk_bytes"))
+    found = rounds.rewrite_recipes(tables.text_chunks(spark, d).select("vm_id", "fp"), stored)
+    return found.groupBy("vm_id", "stored_at").agg(F.count("*").alias("refs"), F.count_if("is_moved").alias("moved"))
+
+
+_OLD = "SELECT fp FROM half WHERE rv <= ceil(c * 0.02)"
+
+
+@reg.add(f"WITH {sql(TEXT, '')[5:]}, {_HALF}, old AS (SELECT fp, {HOME} AS home_machine, {SLOT} AS slot FROM ({_OLD})), new AS (SELECT fp, {HOME} AS home_machine, {SLOT} AS slot FROM popular WHERE fp NOT IN (SELECT fp FROM old)) SELECT home_machine, slot, CAST(sum(1 - n) AS BIGINT) AS entries_before, CAST(sum(n) AS BIGINT) AS added FROM (SELECT home_machine, slot, 0 AS n FROM old UNION ALL SELECT home_machine, slot, 1 FROM new) GROUP BY 1, 2 HAVING sum(n) > 0")
+def q_index_update(spark, d):
+    """New popular fingerprints absorbed into the stored index: the slots that are written anew, what they held and what they gain."""
+    old = dedup.select_top(dedup.popularity(tables.text_chunks(spark, d).filter(F.col("doc_id") % 2 == 0)), 0.02, "vms")
+    path = sinks.fresh(spark, "index")
+    sinks.overwrite_partitions(dedup.place(old.select("fp"), P, Q), path, "home_machine", "slot")
+    made = dedup.update_index(path, popular_set(spark, d), P, Q)
+    return made.groupBy("home_machine", "slot").agg(F.count_if(~F.col("is_new")).alias("entries_before"), F.count_if("is_new").alias("added"))
+
+
 @reg.add(sql("fleet", """, t AS (SELECT machine_id, CAST(ntile(12) OVER (PARTITION BY machine_id ORDER BY vm_bytes, vm_id) AS INTEGER) AS round_no, vm_bytes FROM fleet),
   s AS (SELECT machine_id, round_no, sum(vm_bytes) / 60e6 AS seconds FROM t GROUP BY 1, 2) SELECT * FROM (SELECT machine_id, round_no, round(seconds, 6) AS seconds, round(quantile_cont(seconds, 0.5) OVER (PARTITION BY round_no), 6) AS median_seconds, seconds > 1.5 * quantile_cont(seconds, 0.5) OVER (PARTITION BY round_no) AS slow FROM s) WHERE slow"""))
 def q_stragglers(spark, d):

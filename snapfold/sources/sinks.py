@@ -47,7 +47,7 @@ def partitioned(df: DataFrame, *columns: str) -> DataFrame:
 
 def overwrite_partitions(df: DataFrame, path: str, *columns: str) -> None:
     """Only the partitions that df has are replaced."""
-    df.write.partitionBy(*columns).mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(path)
+    df.repartition(*columns).write.partitionBy(*columns).mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(path)
 
 
 def bucketed(df: DataFrame, name: str, n: int, *columns: str) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from snapfold.functions import models, sqlfuncs
 from snapfold.functions.fingerprint import bloom_bits, fingerprint, home_machine
 from snapfold.operators import dedup, deletion, relops, rounds
-from snapfold.plans import queries, simulate
+from snapfold.plans import dedup_queries, queries, simulate
 from snapfold.sources import sinks, store, tables
 from snapfold.streaming import detect
 
@@ -218,7 +218,52 @@ def test_loop_equals_one_plan(spark, sf):
 def test_positions_after_reassembly(spark):
     parts = spark.createDataFrame([(1, 1, 5, "c"), (1, 0, 1, "a"), (1, 0, 9, "b"), (1, 2, 0, "d")], "vm_id int, sub_vm int, pos int, fp string")
     assert [r.fp for r in rounds.renumber(parts).orderBy("position").collect()] == ["a", "b", "c", "d"]
-    assert rounds.append_recipes(parts).first().recipe_fp == hashlib.sha1(b"abcd").hexdigest()
+    digest = lambda x: hashlib.sha1(x.encode()).hexdigest()
+    assert rounds.append_recipes(parts).first().recipe_fp == digest(digest("ab") + digest("c") + digest("d"))
+
+
+def test_a_slot_is_in_one_task(spark, sf):
+    """Entries and requests of a slot meet in one task, and a task goes through its slots in order; no exchange is by fingerprint."""
+    asked, index = dedup_queries.asked(spark, sf), dedup.place(dedup_queries.popular_set(spark, sf), 25, 4)
+    got = rounds.compare_round(sinks.staged(asked, "asked"), sinks.staged(index, "index"), 1).withColumn("task", F.spark_partition_id()).withColumn("n", F.monotonically_increasing_id())
+    rows = got.select("home_machine", "slot", "is_dup", "task", "n").collect()
+    tasks: dict = {}
+    for r in sorted(rows, key=lambda r: r.n):
+        tasks.setdefault((r.home_machine, r.slot), set()).add(r.task)
+    assert len(tasks) > 4 and all(len(t) == 1 for t in tasks.values())
+    order: dict = {}
+    for r in sorted(rows, key=lambda r: r.n):
+        order.setdefault(r.task, []).append((r.home_machine, r.slot))
+    assert all(x == sorted(x) for x in order.values())
+
+
+def test_failover_probes_again(spark):
+    rows = [(1, "a", 5, True, 3), (1, "b", None, False, 3), (1, "c", 99, True, 24), (1, "d", 7, False, 0)]
+    asked = spark.createDataFrame(rows, "vm_id int, fp string, delay_s int, is_dup boolean, home_machine int")
+    index = spark.createDataFrame([("b",), ("d",)], "fp string")
+    got = {r.fp: (r.status, r.home_machine) for r in rounds.reassign(asked, index, 60, 25).collect()}
+    assert got == {"a": ("duplicate", 3), "b": ("reassigned_duplicate", 4), "c": ("reassigned_unique", 0), "d": ("unique", 0)}
+
+
+def test_cleanup_rewrites_recipes(spark):
+    stored = spark.createDataFrame([(-1, "a", 5), (3, "a", 5), (4, "b", 7), (2, "b", 7), (9, "c", 1)], "owner_vm int, fp string, chunk_bytes int")
+    recipes = spark.createDataFrame([(3, "a"), (5, "a"), (4, "b"), (2, "b"), (9, "c")], "vm_id int, fp string")
+    got = {(r.vm_id, r.fp): (r.stored_at, r.is_moved) for r in rounds.rewrite_recipes(recipes, stored).collect()}
+    assert got == {(3, "a"): (-1, True), (5, "a"): (-1, False), (4, "b"): (2, True), (2, "b"): (2, False), (9, "c"): (9, False)}
+    kept = {(r.owner_vm, r.fp) for r in rounds.global_sweep(stored).filter("not freed").collect()}
+    assert {(v[0], k[1]) for k, v in got.items()} <= kept
+
+
+def test_index_update_writes_touched_slots_only(spark):
+    path, fps = sinks.fresh(spark, "index"), [hashlib.sha1(str(i).encode()).hexdigest() for i in range(60)]
+    of = lambda some: spark.createDataFrame([(f,) for f in some], "fp string")
+    sinks.overwrite_partitions(dedup.place(of(fps[:40]), 5, 4), path, "home_machine", "slot")
+    before = {r[0]: r[1] for r in spark.read.parquet(path).groupBy("home_machine", "slot", F.input_file_name().alias("f")).count().select("f", "count").collect()}
+    made = dedup.update_index(path, of([*fps[38:43], fps[0]]), 5, 4)
+    assert {r.fp for r in made.filter("is_new").collect()} == set(fps[40:43])
+    assert sorted(r.fp for r in spark.read.parquet(path).collect()) == sorted(fps[:43])
+    after = {r[0] for r in spark.read.parquet(path).select(F.input_file_name()).distinct().collect()}
+    assert len(set(before) - after) <= 3 and len(set(before) & after) >= len(before) - 3
 
 
 def test_cleanup_keeps_one_copy(spark):
