@@ -54,3 +54,8 @@ def bloom_size(capacity, eps) -> tuple[Column, Column]:
     """Bits and hashes of a filter for so many items at a false rate eps."""
     z = F.ceil(-col(capacity) * F.ln(col(eps)) / F.pow(F.ln(F.lit(2.0)), F.lit(2.0)))
     return z.cast("bigint"), F.greatest(F.lit(1), F.round(z / col(capacity) * F.ln(F.lit(2.0)))).cast("int")
+
+
+def cpu_share(read_mb_s, core_mb_s) -> Column:
+    """Share of one core that chunking and fingerprinting take at a read rate; comparing fingerprints is small beside it."""
+    return col(read_mb_s) / col(core_mb_s)

@@ -11,7 +11,7 @@ from ..functions import models
 from ..operators import dedup
 from ..sources import tables
 from . import simulate
-from .dedup_queries import ASKED, P, Q, asked, popular_set, text_requests
+from .dedup_queries import ASKED, P, Q, asked, edit_segments, popular_set, text_requests
 from .oracles import TEXT, sql
 from .registry import Registry
 
@@ -159,13 +159,13 @@ def scheme_bytes(spark, d) -> DataFrame:
     c = tables.text_chunks(spark, d).agg(F.sum("chunk_bytes").alias("dirty"))
     own = requests.agg(F.sum("chunk_bytes").alias("inner"), F.sum(F.when(F.col("_hit").isNull(), F.col("chunk_bytes"))).alias("unpopular"), F.count("*").alias("requests"), F.count_if(F.col("home_machine") != F.col("src_machine")).alias("crossing"))
     pop = popular_set(spark, d).agg(F.sum("chunk_bytes").alias("pop"), F.count("*").alias("entries"))
-    full = text_requests(spark, d).groupBy("fp").agg(F.max("chunk_bytes").alias("b")).agg(F.sum("b").alias("full_unique"))
+    full = text_requests(spark, d).groupBy("fp").agg(F.max("chunk_bytes").alias("b")).agg(F.sum("b").alias("full_unique"), F.count("*").alias("fps"))
     raw = tables.load(spark, d, "documents").agg(F.sum(F.octet_length("text")).cast("bigint").alias("raw"))
     return raw.crossJoin(c).crossJoin(own).crossJoin(pop).crossJoin(full)
 
 
 SIZES = f"""WITH {ASKED}, s AS (SELECT (SELECT CAST(sum(strlen(text)) AS BIGINT) FROM documents) AS raw, (SELECT CAST(sum(chunk_bytes) AS BIGINT) FROM chunks) AS dirty, CAST(sum(chunk_bytes) AS BIGINT) AS inner_b, CAST(sum(chunk_bytes) FILTER (NOT hit) AS BIGINT) AS unpopular, count(*) AS requests, count(*) FILTER (home_machine <> src_machine) AS crossing,
-  (SELECT CAST(sum(chunk_bytes) AS BIGINT) FROM popular) AS pop, (SELECT count(*) FROM popular) AS entries, (SELECT CAST(sum(b) AS BIGINT) FROM (SELECT max(chunk_bytes) AS b FROM undet GROUP BY fp)) AS full_unique FROM asked)"""
+  (SELECT CAST(sum(chunk_bytes) AS BIGINT) FROM popular) AS pop, (SELECT count(*) FROM popular) AS entries, (SELECT CAST(sum(b) AS BIGINT) FROM (SELECT max(chunk_bytes) AS b FROM undet GROUP BY fp)) AS full_unique, (SELECT count(DISTINCT fp) FROM undet) AS fps FROM asked)"""
 
 
 @reg.add(SIZES + """ SELECT 'raw' AS scheme, raw AS storage, raw AS network FROM s UNION ALL SELECT 'dirty', dirty, dirty FROM s UNION ALL SELECT 'target_side', full_unique, dirty FROM s UNION ALL SELECT 'synchronous', unpopular + pop, unpopular + pop + 2 * 28 * crossing FROM s
@@ -180,19 +180,55 @@ def q_scheme_compare(spark, d):
 
 @reg.add(SIZES + """, r AS (SELECT unnest([1, 12, 24]) AS k) SELECT 'dirty' AS scheme, CAST(0 AS INTEGER) AS k, dirty AS local_io, CAST(0 AS BIGINT) AS memory, dirty AS storage, dirty AS network FROM s
   UNION ALL SELECT 'synchronous', 1, 2 * dirty + 28 * entries + 2 * 2 * 28 * crossing, CAST(floor((28 * requests) / 25.0 / 4 + 28 * entries / 25.0 / 4) AS BIGINT), unpopular + pop, unpopular + pop + 2 * 28 * crossing FROM s
-  UNION ALL SELECT 'collaborative', CAST(k AS INTEGER), 2 * dirty + k * 28 * entries + 2 * 2 * 28 * crossing, CAST(floor(28 * requests / 25.0 / k / 4 + 28 * entries / 25.0 / 4 + 28 * requests / 25.0 / k) AS BIGINT), unpopular + pop, unpopular + pop + 2 * 28 * crossing FROM s, r""")
+  UNION ALL SELECT 'collaborative', CAST(k AS INTEGER), 2 * dirty + k * 28 * entries + 2 * 2 * 28 * crossing, CAST(floor(28 * requests / 25.0 / k / 4 + 28 * entries / 25.0 / 4 + 28 * requests / 25.0 / k) AS BIGINT), unpopular + pop, unpopular + pop + 2 * 28 * crossing FROM s, r
+  UNION ALL SELECT 'inline_full', 0, dirty + 28 * fps, CAST(floor(28 * fps / 25.0) AS BIGINT), full_unique, full_unique + 2 * 28 * crossing FROM s""")
 def q_table1(spark, d):
-    """Local reads and writes, memory (modelled on measured requests and entries), storage and network by scheme; k index passes for the collaborative one."""
+    """Local reads and writes, memory (modelled on measured requests and entries), storage and network by scheme; k index passes for the collaborative one.
+
+    The inline scheme reads data once and asks chunk by chunk, so each machine holds its whole part of the index of all fingerprints.
+    """
     s = scheme_bytes(spark, d)
     dup, msg = F.col("unpopular") + F.col("pop"), F.col("crossing") * (2 * ENTRY)
     per = lambda x: F.lit(float(ENTRY)) * F.col(x) / P
     zero = F.lit(0)
     rows = [("dirty", 0, F.col("dirty"), zero, F.col("dirty"), F.col("dirty")), ("synchronous", 1, F.col("dirty") * 2 + F.col("entries") * ENTRY + msg * 2, F.floor(per("requests") / Q + per("entries") / Q), dup, dup + msg)]
     rows += [("collaborative", k, F.col("dirty") * 2 + F.col("entries") * (ENTRY * k) + msg * 2, F.floor(per("requests") / k / Q + per("entries") / Q + per("requests") / k), dup, dup + msg) for k in (1, 12, 24)]
+    rows.append(("inline_full", 0, F.col("dirty") + F.col("fps") * ENTRY, F.floor(per("fps")), F.col("full_unique"), F.col("full_unique") + msg))
     made = [F.struct(F.lit(n).alias("scheme"), F.lit(k).alias("k"), io.cast("bigint").alias("local_io"), m.cast("bigint").alias("memory"), st.alias("storage"), nw.alias("network")) for n, k, io, m, st, nw in rows]
     return s.select(F.explode(F.array(*made)).alias("x")).select("x.*")
 
 
+EDITED = """, seen AS (SELECT vm_id, seg_fp, min(version) AS born, max(seg_bytes) AS b FROM segments GROUP BY 1, 2), old AS (SELECT seg_fp, count(DISTINCT vm_id) AS v FROM segments WHERE version <= 2 GROUP BY 1), top AS (SELECT seg_fp FROM (SELECT seg_fp, row_number() OVER (ORDER BY v DESC, seg_fp) AS rv, count(*) OVER () AS c FROM old) WHERE rv <= ceil(c * 0.02)),
+  s AS (SELECT (SELECT CAST(sum(seg_bytes) AS BIGINT) FROM dirty WHERE version = 3) AS raw, (SELECT CAST(sum(seg_bytes) AS BIGINT) FROM dirty WHERE version = 3 AND is_dirty) AS dirty, (SELECT count(*) FROM seen WHERE born = 3) AS requests, (SELECT CAST(coalesce(sum(b), 0) AS BIGINT) FROM seen WHERE born = 3) AS inner_b,
+  (SELECT CAST(coalesce(sum(b), 0) AS BIGINT) FROM seen WHERE born = 3 AND seg_fp NOT IN (SELECT seg_fp FROM top)) AS unpopular, (SELECT CAST(coalesce(sum(b), 0) AS BIGINT) FROM (SELECT seg_fp, min(born) AS f, max(b) AS b FROM seen GROUP BY 1) WHERE f = 3) AS novel)"""
+
+
+@reg.add(sql("edits segments dirty", EDITED + " SELECT 'raw' AS scheme, raw AS storage, raw AS network, round(1.0::DOUBLE, 6) AS of_raw FROM s UNION ALL SELECT 'dirty', dirty, dirty, round(dirty / raw::DOUBLE, 6) FROM s UNION ALL SELECT 'inner', inner_b, inner_b, round(inner_b / raw::DOUBLE, 6) FROM s UNION ALL SELECT 'collaborative', unpopular, unpopular + 56 * requests, round(unpopular / raw::DOUBLE, 6) FROM s UNION ALL SELECT 'full', novel, novel + 56 * requests, round(novel / raw::DOUBLE, 6) FROM s"))
+def q_table1_edits(spark, d):
+    """The backup of the third edit of all disks, so that each layer acts on what the one before leaves: dirty segments, content new to its VM, not popular, new to all."""
+    segments = edit_segments(spark, d)
+    dirty = dedup.dirty_segments(segments, ["vm_id", "doc_id", "seg_no"]).filter("version = 3").agg(F.sum("seg_bytes").alias("raw"), F.coalesce(F.sum(F.when(F.col("is_dirty"), F.col("seg_bytes"))), F.lit(0)).alias("dirty"))
+    chunks = segments.select("vm_id", "version", F.col("seg_fp").alias("fp"), F.col("seg_bytes").alias("chunk_bytes"))
+    seen = chunks.groupBy("vm_id", "fp").agg(F.min("version").alias("born"), F.max("chunk_bytes").alias("b"))
+    top = dedup.select_top(dedup.popularity(chunks.filter("version <= 2")), 0.02, "vms").select("fp", F.lit(True).alias("_hit"))
+    size = lambda x: F.coalesce(F.sum(x), F.lit(0))
+    own = seen.filter("born = 3").join(top, "fp", "left").agg(F.count("*").alias("requests"), size("b").alias("inner"), size(F.when(F.col("_hit").isNull(), F.col("b"))).alias("unpopular"))
+    novel = seen.groupBy("fp").agg(F.min("born").alias("f"), F.max("b").alias("b")).filter("f = 3").agg(size("b").alias("novel"))
+    every = dirty.crossJoin(own).crossJoin(novel)
+    ask = F.col("requests") * (2 * ENTRY)
+    rows = [("raw", "raw", 0), ("dirty", "dirty", 0), ("inner", "inner", 0), ("collaborative", "unpopular", ask), ("full", "novel", ask)]
+    made = [F.struct(F.lit(n).alias("scheme"), F.col(c).alias("storage"), (F.col(c) + extra).alias("network"), F.round(F.col(c) / F.col("raw"), 6).alias("of_raw")) for n, c, extra in rows]
+    return every.select(F.explode(F.array(*made)).alias("x")).select("x.*")
+
+
+@reg.add("SELECT CAST(mb AS INTEGER) AS fingerprint_mb_s, CAST(vms AS INTEGER) AS vms, round(60.0 / mb, 6) AS of_a_core, round(vms * 9.6e9 / (mb * 1e6) / 86400, 6) AS of_a_core_day, 60.0 / mb < 0.15 AS is_small FROM (SELECT unnest([200, 400, 500, 800]) AS mb), (SELECT unnest([25, 100]) AS vms)")
+def q_cpu_share(spark, d):
+    """CPU of a machine that reads at most 60 MB a second: of one core while a backup runs, and of one core over a day, by the speed at which a core fingerprints."""
+    g, rate = grid(spark, fingerprint_mb_s=[200, 400, 500, 800], vms=[25, 100]), simulate.Setting().rate / MB
+    share = models.cpu_share(rate, "fingerprint_mb_s")
+    return g.select("fingerprint_mb_s", "vms", F.round(share, 6).alias("of_a_core"), F.round(models.cpu_share(F.col("vms") * simulate.Setting().mean_bytes / MB / 86400, "fingerprint_mb_s"), 6).alias("of_a_core_day"), (share < 0.15).alias("is_small"))
+
+
 @reg.add(SIZES + " SELECT round(dirty::DOUBLE / (unpopular + pop), 6) AS storage_ratio, round(dirty::DOUBLE / (unpopular + pop + 56 * crossing), 6) AS network_ratio, round(full_unique::DOUBLE / (unpopular + pop), 6) AS of_full FROM s")
 def q_ratios(spark, d):
     s = scheme_bytes(spark, d)

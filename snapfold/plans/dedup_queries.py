@@ -257,7 +257,7 @@ def q_ship_list(spark, d):
     return sent.groupBy("vm_id").agg(F.count("*").alias("chunks"), F.sum("chunk_bytes").alias("chunk_bytes"))
 
 
-@reg.add()
+@reg.add(f"WITH {ASKED} SELECT round_no, {_SHIP} FROM (SELECT round_no, chunk_bytes, hit AS dup FROM asked) GROUP BY 1")
 def q_round_loop(spark, d):
     """The loop of three rounds, each written to the shared folder; equals the one-plan answer when nothing is absorbed."""
     got = rounds.run(asked(spark, d), dedup.place(popular_set(spark, d), P, Q), 3, sinks.shared_folder(spark))

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import uuid
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -182,7 +186,8 @@ def _udtf(s, d):
     return s.sql("SELECT doc_id, count(*) AS chunks, sum(octet_length(piece)) AS bytes FROM v_documents, LATERAL chunk_text(text) GROUP BY doc_id")
 
 
-q("q_udtf_chunks", None, _udtf)
+q("q_udtf_chunks", "SELECT doc_id, CAST(strlen(text) AS BIGINT) AS bytes, true AS bounded FROM documents WHERE text <> ''",
+  lambda s, d: _udtf(s, d).select("doc_id", F.col("bytes").cast("bigint").alias("bytes"), F.col("chunks").between(F.ceil(F.col("bytes") / 4096), F.ceil(F.col("bytes") / 256)).alias("bounded")))
 
 # ---------------------------------------------------------------- batch twins of the streams, round trips, sources
 
@@ -211,3 +216,90 @@ def _fleet_source(s, d):
 
 
 q("q_synthetic_fleet", None, _fleet_source)
+
+# ---------------------------------------------------------------- sketches, user aggregates, other scans and sinks
+
+
+def _near(estimate, exact, share):
+    return F.abs(estimate / exact - 1) <= share
+
+
+def _hll(s, d):
+    """Sketches of each flag, merged: the union's estimate against the exact count, as those of the parts."""
+    rows = T(s, d, "lineitem").select("l_returnflag", "l_partkey")
+    parts = rows.groupBy("l_returnflag").agg(F.hll_sketch_agg("l_partkey").alias("h"), F.countDistinct("l_partkey").alias("exact"))
+    every = parts.agg(F.lit("all").alias("flag"), F.hll_sketch_estimate(F.hll_union_agg("h")).alias("e")).crossJoin(F.broadcast(rows.agg(F.countDistinct("l_partkey").alias("exact"))))
+    return parts.select(F.col("l_returnflag").alias("flag"), "exact", _near(F.hll_sketch_estimate("h"), F.col("exact"), 0.05).alias("is_near")).union(every.select("flag", "exact", _near(F.col("e"), F.col("exact"), 0.05)))
+
+
+q("q_hll_union", "SELECT l_returnflag AS flag, count(DISTINCT l_partkey) AS exact, true AS is_near FROM lineitem GROUP BY 1 UNION ALL SELECT 'all', count(DISTINCT l_partkey), true FROM lineitem", _hll)
+
+
+def _theta(s, d):
+    """Common fingerprints of two pools by theta sketches, without joining them."""
+    r = T(s, d, "lineitem").agg(F.theta_sketch_agg(F.when(F.col("l_suppkey") % 2 == 0, F.col("l_partkey"))).alias("a"), F.theta_sketch_agg(F.when(F.col("l_suppkey") % 3 == 0, F.col("l_partkey"))).alias("b"))
+    both = T(s, d, "lineitem").groupBy("l_partkey").agg(F.bool_or(F.col("l_suppkey") % 2 == 0).alias("x"), F.bool_or(F.col("l_suppkey") % 3 == 0).alias("y")).agg(F.count_if(F.col("x") & F.col("y")).alias("common"))
+    e = F.theta_sketch_estimate(F.theta_intersection("a", "b"))
+    return r.crossJoin(both).select("common", _near(e, F.col("common"), 0.1).alias("is_near"))
+
+
+q("q_theta_common", "SELECT count(*) AS common, true AS is_near FROM (SELECT l_partkey FROM lineitem WHERE l_suppkey % 2 = 0 INTERSECT SELECT l_partkey FROM lineitem WHERE l_suppkey % 3 = 0)", _theta)
+
+
+def _kll(s, d):
+    """Quantiles of VM sizes by merged sketches of each rack: the share of sizes below an estimated quantile is near that quantile."""
+    rows = T(s, d, "lineitem").select("l_returnflag", "l_extendedprice")
+    merged = rows.groupBy("l_returnflag").agg(F.kll_sketch_agg_double("l_extendedprice").alias("k")).agg(F.kll_merge_agg_double("k").alias("k"))
+    cut = merged.select(F.explode(F.array(*[F.struct(F.lit(x).alias("q"), F.kll_sketch_get_quantile_double("k", F.lit(x)).alias("at")) for x in (0.1, 0.5, 0.9)])).alias("x")).select("x.*")
+    below = cut.crossJoin(rows.select("l_extendedprice")).groupBy("q").agg(F.count("*").alias("n"), F.avg((F.col("l_extendedprice") <= F.col("at")).cast("double")).alias("share"))
+    return below.select("q", "n", (F.abs(F.col("share") - F.col("q")) <= 0.03).alias("is_near"))
+
+
+q("q_kll_quantiles", "SELECT q::DOUBLE AS q, (SELECT count(*) FROM lineitem) AS n, true AS is_near FROM (SELECT unnest([0.1, 0.5, 0.9]) AS q)", _kll)
+
+
+def _sketched_top(s, d):
+    """Of the twenty most referenced fingerprints, those that a bounded sketch names: recall, exact counts by a semi join."""
+    c = tables.text_chunks(s, d)
+    top = dedup.popularity(c).orderBy(F.desc("ref_count"), "fp").limit(20)
+    found = top.join(dedup.select_sketch(c, 100).select("fp", F.col("ref_count").alias("_n")), "fp", "left")
+    return found.agg(F.count("*").alias("wanted"), F.sum("ref_count").alias("refs"), (F.count("_n") >= 18).alias("is_recalled"), F.coalesce(F.bool_and(F.col("_n") == F.col("ref_count")), F.lit(False)).alias("is_exact"))
+
+
+q("q_sketch_recall", sql("chunks counts", "SELECT count(*) AS wanted, CAST(sum(ref_count) AS BIGINT) AS refs, true AS is_recalled, true AS is_exact FROM (SELECT * FROM counts ORDER BY ref_count DESC, fp LIMIT 20)"), _sketched_top)
+
+
+def _geometric(s, d):
+    from pyspark.sql.pandas.functions import pandas_udf
+
+    @pandas_udf("double")
+    def mean(x: pd.Series) -> float:
+        return float(np.exp(np.log(x).mean()))
+
+    return T(s, d, "part").groupBy("p_brand").agg(F.round(mean(F.col("p_size")), 6).alias("size"))
+
+
+q("q_udaf_geometric", "SELECT p_brand, round(exp(avg(ln(p_size))), 6) AS size FROM part GROUP BY 1", _geometric)
+q("q_binary_scan", "SELECT 'region.parquet' AS name, true AS is_parquet",
+  lambda s, d: s.read.format("binaryFile").load(f"{d}/region.parquet").select(F.element_at(F.split("path", "/"), -1).alias("name"), (F.substring("content", 1, 4) == F.lit("PAR1").cast("binary")).alias("is_parquet")))
+
+
+def _bucketed(s, d):
+    """Two tables dealt alike: their join needs no exchange."""
+    name = uuid.uuid4().hex
+    orders = sinks.bucketed(T(s, d, "orders").select("o_orderkey", "o_orderpriority"), f"o_{name}", 4, "o_orderkey")
+    lines = sinks.bucketed(T(s, d, "lineitem").select("l_orderkey", "l_quantity"), f"l_{name}", 4, "l_orderkey")
+    return lines.hint("merge").join(orders, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.sum("l_quantity").cast("bigint").alias("units"))
+
+
+q("q_bucketed_join", "SELECT o_orderpriority, count(*) AS lines, CAST(sum(l_quantity) AS BIGINT) AS units FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1", _bucketed)
+
+
+def _cdc_cover(s, d):
+    """Content-defined chunks of each text: together they are the text, one behind the other, and none is too large."""
+    c = dedup.content_defined(T(s, d, "documents").select("doc_id", "text"), ["doc_id"], "text")
+    before = F.coalesce(F.sum("chunk_bytes").over(Window.partitionBy("doc_id").orderBy("chunk_no").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return c.withColumn("gap", F.col("start") != before).groupBy("doc_id").agg(F.sum("chunk_bytes").alias("bytes"), F.count_if("gap").alias("gaps"), (F.max("chunk_bytes") <= 4096).alias("is_bounded"))
+
+
+q("q_cdc_cover", "SELECT doc_id, CAST(strlen(text) AS BIGINT) AS bytes, CAST(0 AS BIGINT) AS gaps, true AS is_bounded FROM documents WHERE text <> ''", _cdc_cover)

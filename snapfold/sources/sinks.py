@@ -51,6 +51,6 @@ def overwrite_partitions(df: DataFrame, path: str, *columns: str) -> None:
 
 
 def bucketed(df: DataFrame, name: str, n: int, *columns: str) -> DataFrame:
-    """A table whose files are dealt by the columns, so joins and aggregations by them need no exchange."""
-    df.write.bucketBy(n, *columns).sortBy(*columns).mode("overwrite").saveAsTable(name)
+    """A table (in the shared folder) whose files are dealt by the columns, so joins and aggregations by them need no exchange."""
+    df.write.bucketBy(n, *columns).sortBy(*columns).mode("overwrite").option("path", fresh(df.sparkSession, "bucketed")).saveAsTable(name)
     return df.sparkSession.table(name)
