@@ -69,6 +69,44 @@ def progress(requests: DataFrame) -> DataFrame:
     return requests.groupBy("vm_id").transformWithStateInPandas(Progress(), outputStructType="vm_id long, asked long, answered long", outputMode="Update", timeMode="None")
 
 
+class Deadlines(StatefulProcessor):
+    """Per VM: what is answered in time leaves at once; the rest is kept with a timer, and leaves as not duplicate when event time passes its deadline."""
+
+    def __init__(self, deadline_s: int):
+        self.deadline_ms = deadline_s * 1000
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
+        self.pending = handle.getMapState("pending", "event_id long", "due long")
+
+    def _rows(self, key, ids: list, status: str) -> pd.DataFrame:
+        return pd.DataFrame({"vm_id": pd.Series([key[0]] * len(ids), dtype="int64"), "event_id": pd.Series(ids, dtype="int64"), "status": pd.Series([status] * len(ids), dtype="str")})
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        for batch in rows:
+            late = batch["delay_s"].isna() | (batch["delay_s"] * 1000 > self.deadline_ms)
+            for number, asked in zip(batch.loc[late, "event_id"], batch.loc[late, "asked_at"], strict=True):
+                due = int(pd.Timestamp(asked).timestamp() * 1000) + self.deadline_ms
+                self.pending.updateValue((int(number),), (due,))
+                self.handle.registerTimer(due)
+            yield self._rows(key, batch.loc[~late, "event_id"].tolist(), "answered")
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
+        now = expiredTimerInfo.getExpiryTimeInMs()
+        over = [number for (number,), (due,) in self.pending.iterator() if due <= now]
+        for number in over:
+            self.pending.removeKey((number,))
+        yield self._rows(key, over, "assumed_unique")
+
+    def close(self) -> None:
+        pass
+
+
+def deadlines(requests: DataFrame, deadline_s: int) -> DataFrame:
+    """vm_id, event_id, status (answered, assumed_unique) of requests (vm_id, event_id, asked_at with a watermark, delay_s). State is what is unanswered and not yet due."""
+    return requests.groupBy("vm_id").transformWithStateInPandas(Deadlines(deadline_s), outputStructType="vm_id long, event_id long, status string", outputMode="Append", timeMode="EventTime")
+
+
 def run_to_end(stream: DataFrame, path: str, checkpoint: str, mode: str = "append") -> None:
     """All data that is there, then stop; a restart with the same checkpoint goes on where this ended."""
     stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
