@@ -8,11 +8,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import models
-from ..operators import dedup
-from ..sources import tables
+from ..operators import dedup, rounds
+from ..sources import sinks, tables
 from . import simulate
 from .dedup_queries import ASKED, P, Q, asked, edit_segments, popular_set, text_requests
-from .oracles import TEXT, sql
+from .oracles import HOME, sql
 from .registry import Registry
 
 reg = Registry()
@@ -246,10 +246,34 @@ def q_measured_memory(spark, d):
     return both.groupBy("home_machine").agg((F.max(F.coalesce("e", F.lit(0)) + F.col("r") + F.col("m")) * ENTRY).alias("peak_bytes"))
 
 
-@reg.add(sql(TEXT, ", r AS (SELECT CAST(('0x' || substr(fp, 1, 8))::BIGINT % 25 AS INTEGER) AS home_machine, count(*) * 28 AS index_bytes FROM popular GROUP BY 1) SELECT * FROM r"))
+@reg.add(f"WITH {ASKED}, i AS (SELECT {HOME} AS home_machine, count(*) AS e FROM popular GROUP BY 1), m AS (SELECT home_machine, max(n) AS n FROM (SELECT home_machine, round_no, count(*) AS n FROM asked GROUP BY 1, 2) GROUP BY 1) SELECT coalesce(i.home_machine, m.home_machine) AS home_machine, coalesce(e, 0) * 28 AS index_bytes, coalesce(n, 0) * 56 AS message_bytes FROM i FULL JOIN m ON i.home_machine = m.home_machine")
 def q_local_disk(spark, d):
-    """Bytes of the index part on each machine's disk."""
-    return dedup.place(popular_set(spark, d), P, Q).groupBy("home_machine").agg((F.count("*") * ENTRY).alias("index_bytes"))
+    """Bytes on each machine's disk: its part of the index, and the requests and answers of its fullest round."""
+    index = dedup.place(popular_set(spark, d), P, Q).groupBy("home_machine").agg((F.count("*") * ENTRY).alias("_i"))
+    rounds_of = asked(spark, d).groupBy("home_machine", "round_no").agg(F.count("*").alias("n")).groupBy("home_machine").agg((F.max("n") * (2 * ENTRY)).alias("_m"))
+    return index.join(rounds_of, "home_machine", "full_outer").select("home_machine", F.coalesce("_i", F.lit(0)).alias("index_bytes"), F.coalesce("_m", F.lit(0)).alias("message_bytes"))
+
+
+@reg.add(f"WITH {ASKED}, t AS (SELECT 1 AS stage, 'requests sent' AS what, count(*) AS n, CAST(28 * count(*) AS BIGINT) AS bytes FROM asked WHERE src_machine <> home_machine UNION ALL SELECT 2, 'entries compared', (SELECT count(*) FROM popular) + count(*), CAST(28 * ((SELECT count(*) FROM popular) + count(*)) AS BIGINT) FROM asked UNION ALL SELECT 3, 'answers sent', count(*), CAST(28 * count(*) AS BIGINT) FROM asked WHERE src_machine <> home_machine UNION ALL SELECT 4, 'chunks sent', count(*), CAST(coalesce(sum(chunk_bytes), 0) AS BIGINT) FROM asked WHERE NOT hit) SELECT CAST(stage AS INTEGER) AS stage, what, n, bytes FROM t")
+def q_synchronous_stages(spark, d):
+    """The synchronous scheme run stage by stage: all requests, one pass over the whole index, all answers, then all unique chunks; nothing of a stage starts before the one before is over."""
+    every = sinks.staged(asked(spark, d), "requests")  # all machines have sent
+    index = dedup.place(popular_set(spark, d), P, Q)
+    answers = sinks.staged(rounds.compare_round(every.withColumn("round_no", F.lit(1)), index, 1), "answers")  # all machines have compared
+    crossing = every.filter(F.col("src_machine") != F.col("home_machine")).agg(F.count("*").alias("n"))
+    compared = index.select(F.lit(1).alias("x")).union(every.select(F.lit(1))).agg(F.count("*").alias("n"))
+    sent = answers.filter(~F.col("is_dup")).agg(F.count("*").alias("n"), F.coalesce(F.sum("chunk_bytes"), F.lit(0)).alias("bytes"))
+    told = answers.filter(F.col("src_machine") != F.col("home_machine")).agg(F.count("*").alias("n"))
+    small = [x.select(F.lit(i).alias("stage"), F.lit(w).alias("what"), "n", (F.col("n") * ENTRY).alias("bytes")) for i, w, x in ((1, "requests sent", crossing), (2, "entries compared", compared), (3, "answers sent", told))]
+    return reduce(DataFrame.union, [*small, sent.select(F.lit(4), F.lit("chunks sent"), "n", "bytes")])
+
+
+@reg.add(SIZES + ", f AS (SELECT 2500 AS vms, 100 AS machines UNION ALL SELECT 100000, 4000) SELECT CAST(vms AS INTEGER) AS vms, CAST(machines AS INTEGER) AS machines, round(vms * 9.6e9 / 1e15, 6) AS dirty_pb, round(vms * 9.6e9 * ((unpopular + pop) / dirty::DOUBLE) / 1e12, 6) AS stored_tb, round(vms * 9.6e9 * ((unpopular + pop + 56 * crossing) / dirty::DOUBLE) / 1e12, 6) AS network_tb, round(vms * 9.6e9 * (56 * crossing / dirty::DOUBLE) / machines / 1e9, 6) AS messages_gb FROM f, s")
+def q_extrapolate_own(spark, d):
+    """The large fleet by the ratios that the text disks here have, in place of the reported ones."""
+    g = spark.createDataFrame([(2500, 100), (100000, 4000)], "vms int, machines int").crossJoin(F.broadcast(scheme_bytes(spark, d)))
+    dirty, dup, msg = F.col("vms") * F.lit(9.6e9), F.col("unpopular") + F.col("pop"), F.col("crossing") * (2 * ENTRY)
+    return g.select("vms", "machines", F.round(dirty / 1e15, 6).alias("dirty_pb"), F.round(dirty * (dup / F.col("dirty")) / 1e12, 6).alias("stored_tb"), F.round(dirty * ((dup + msg) / F.col("dirty")) / 1e12, 6).alias("network_tb"), F.round(dirty * (msg / F.col("dirty")) / F.col("machines") / 1e9, 6).alias("messages_gb"))
 
 
 @reg.add("SELECT * FROM (VALUES ('storage ratio', 22000 / 4840.0), ('network ratio', 22000 / 5500.0), ('messages GB a machine', (5500 - 4840) / 100.0), ('faster than grouped', 43.6 / 0.014), ('repair faster', 43.6 / 0.82)) t(name, v)".replace("SELECT *", "SELECT name, round(v::DOUBLE, 6) AS value"))

@@ -160,13 +160,13 @@ def q_local_exact(spark, d):
     return deletion.local_sweep(st.chunks(), st.recipes(LIVE)).withColumnRenamed("owner", "vm_id")
 
 
-@reg.add(sql(FATES, "SELECT vm_id, count(*) AS repaired_chunks, CAST(sum(chunk_bytes) AS BIGINT) AS repaired_bytes FROM fates WHERE leaked GROUP BY 1"))
+@reg.add(sql(FATES, "SELECT l.vm_id, (SELECT count(*) FROM private p WHERE p.vm_id = l.vm_id AND version = 10) AS rows_read, count(*) FILTER (f.fp IS NULL OR f.leaked) AS rows_held, count(*) FILTER (f.leaked) AS repaired_chunks, CAST(coalesce(sum(l.chunk_bytes) FILTER (f.leaked), 0) AS BIGINT) AS repaired_bytes FROM lasts l LEFT JOIN fates f ON f.vm_id = l.vm_id AND f.fp = l.fp GROUP BY 1"))
 def q_leak_repair(spark, d):
-    """After nine deletions the store still holds what leaked; repair against version 10 finds just that."""
-    r = recipe(spark, d)
-    freed = deletion.delete_sequence(r, Z, J, 9).filter("not leaked").select("vm_id", "fp")
-    store = deletion.stored_private(r).join(freed, ["vm_id", "fp"], "left_anti")
-    return deletion.repair_leaks(store, r, [10]).groupBy("vm_id").agg(F.count("*").alias("repaired_chunks"), F.sum("chunk_bytes").alias("repaired_bytes"))
+    """After nine deletions the store still holds what leaked; repair against version 10 finds just that, at the price of the VM's recipe and of its stored chunks."""
+    st = store.chain_store(spark, d)
+    freed = deletion.delete_sequence(st.recipes(), Z, J, 9).filter("not leaked").select(F.col("vm_id").alias("owner"), "fp")
+    found = deletion.local_sweep(st.chunks().join(freed, ["owner", "fp"], "left_anti"), st.recipes([10]))
+    return found.select(F.col("owner").alias("vm_id"), "rows_read", "rows_held", F.col("freed_chunks").alias("repaired_chunks"), F.col("freed_bytes").alias("repaired_bytes"))
 
 
 OWNED = CHAIN + " owned dead"
