@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapfold.llm import dartminhash, mixing, packing, quality_bayes, suffixes
-from snapfold.llm.common import materialize, table
+from snapfold.llm.common import discard, materialize, table
 from snapfold.llm.queries import tokenizer_path
 
 
@@ -42,7 +42,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, written = table(spark, sf_dir, "documents"), []
     for name, stage in STAGES[:-1]:
         docs = materialize(stage(spark, docs, sf_dir), f"pipeline-{name.replace(' ', '-')}")
+        discard(*written)  # what the stage before has left is read no more
+        written = [docs]
     return STAGES[-1][1](spark, docs, sf_dir)
