@@ -123,7 +123,7 @@ def q_table2(spark, d):
     """Job span and average time per VM, three schemes (the synchronous one under three barriers), even and skewed fleets, k = 12."""
     out = []
     for n in ("even_625", "skew20_625", "skew45_625"):
-        f = tables.fleet(spark, d, *FLEETS[n])
+        f = sinks.staged(tables.fleet(spark, d, *FLEETS[n]), "fleet")  # one row a VM, read by every scheme
         for found in (simulate.dirty_only(f), *[simulate.synchronous(f, barrier=b) for b in ("stage", "wave", "worst")], simulate.collaborative(f, 12)):
             out.append(found.select(F.lit(n).alias("fleet"), "scheme", F.round("span", 6).alias("span"), F.round("per_vm", 6).alias("per_vm")))
     return reduce(DataFrame.union, out)
@@ -135,13 +135,13 @@ KS = [1, 2, 4, 6, 8, 12, 16, 24]
 @reg.add(" UNION ALL ".join(f"SELECT * FROM ({_sim_sql('even_625', k)} SELECT CAST({k} AS INTEGER) AS k, round(max(fin), 6) AS span, round(avg(own), 6) AS per_vm, round(avg(fin), 6) AS since_start FROM x)" for k in KS))
 def q_k_sweep(spark, d):
     """More rounds: VMs are done earlier, the job a little later."""
-    f = tables.fleet(spark, d, *FLEETS["even_625"])
+    f = sinks.staged(tables.fleet(spark, d, *FLEETS["even_625"]), "fleet")
     return reduce(DataFrame.union, [simulate.collaborative(f, k).select("k", *[F.round(c, 6).alias(c) for c in ("span", "per_vm", "since_start")]) for k in KS])
 
 
 @reg.add(" UNION ALL ".join(f"SELECT * FROM ({_sim_sql('skew20_625', 12, by)} SELECT '{o}' AS order_by, round(max(fin), 6) AS span, round(avg(own), 6) AS per_vm, round(avg(fin), 6) AS since_start FROM x)" for o, by in (("small_first", "lead, vm_id, s"), ("large_first", "lead DESC, vm_id, s"), ("fifo", "vm_id, s"))))
 def q_order_ablation(spark, d):
-    f = tables.fleet(spark, d, *FLEETS["skew20_625"])
+    f = sinks.staged(tables.fleet(spark, d, *FLEETS["skew20_625"]), "fleet")
     return reduce(DataFrame.union, [simulate.collaborative(f, 12, order=o).select(F.lit(o).alias("order_by"), *[F.round(c, 6).alias(c) for c in ("span", "per_vm", "since_start")]) for o in ("small_first", "large_first", "fifo")])
 
 
