@@ -14,6 +14,8 @@ from .common import bucket_hash, unit_hash
 
 #: Rows of a shard are numbered in so many blocks, so that no task numbers a whole shard.
 SLOT_BLOCKS = 4096
+#: Rows of a table of block sizes that go to every executor.
+MOST_BROADCAST = 200_000
 
 
 def key_text(key: Column) -> Column:
@@ -42,11 +44,11 @@ def assign_shards(df: DataFrame, key: str, weights: list[float], out: str = "sha
     return df.withColumn(out, shard_of(F.col(key), weights))
 
 
-def number_slots(df: DataFrame, shard: str, key: str, order: list[str], out: str = "slot") -> DataFrame:
+def number_slots(df: DataFrame, shard: str, key: str, order: list[str], n_shards: int, out: str = "slot") -> DataFrame:
     """Gapless positions from 0 within each shard.
 
     Blocks of a shard are numbered apart from each other and then moved by the sizes of the blocks before them: the
-    table of block sizes has at most shards * SLOT_BLOCKS rows, whatever the input, so it may be broadcast.
+    table of block sizes has at most n_shards * SLOT_BLOCKS rows, whatever the input. It is broadcast while that is few, else joined by block, of which each is small.
     """
     blocked = df.withColumn("_block", bucket_hash(SLOT_BLOCKS, key_text(F.col(key))))
     sizes = blocked.groupBy(shard, "_block").agg(F.count("*").alias("_n"))
@@ -54,7 +56,7 @@ def number_slots(df: DataFrame, shard: str, key: str, order: list[str], out: str
     starts = sizes.select(shard, "_block", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
     within = Window.partitionBy(shard, "_block").orderBy(*order)
     numbered = blocked.withColumn("_at", F.row_number().over(within) - 1)
-    return numbered.join(F.broadcast(starts), [shard, "_block"]).withColumn(out, (F.col("_start") + F.col("_at")).cast("long")).drop("_block", "_start", "_at")
+    return numbered.join(F.broadcast(starts) if n_shards * SLOT_BLOCKS <= MOST_BROADCAST else starts, [shard, "_block"]).withColumn(out, (F.col("_start") + F.col("_at")).cast("long")).drop("_block", "_start", "_at")
 
 
 def shard_documents(docs: DataFrame, n_shards: int = 8, weights: list[float] | None = None, new_weight: float = 1.0) -> DataFrame:
@@ -69,4 +71,4 @@ def shard_documents(docs: DataFrame, n_shards: int = 8, weights: list[float] | N
         "doc_id", (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.lit("key").alias("law"),
         shard_of(F.col("doc_id"), weights).alias("shard"), shard_of(F.col("doc_id"), [*weights, new_weight]).alias("grown_shard"),
     )
-    return number_slots(rows, "shard", "doc_id", ["doc_id", "text_crc32", "size"]).select("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")
+    return number_slots(rows, "shard", "doc_id", ["doc_id", "text_crc32", "size"], len(weights)).select("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")
