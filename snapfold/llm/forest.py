@@ -5,7 +5,8 @@ inside leaves only, compared exactly in double precision, and joined over all tr
 Equal vectors are one class: they are never compared with each other, however many they are.
 
 The forest (directions and cuts) is fitted on a bounded sample: about `sample` vectors, the least by hash. Below the nodes that the
-sample can split, cuts pass through the nearest ancestor's mean, so leaves stay small at any size; every vector is indexed.
+sample can split, cuts pass through the nearest ancestor's mean, so leaves stay small at any size; every vector is indexed. Deeper trees part more pairs, so
+the number of trees follows from the recall that made pairs at the threshold have.
 A linked pair is counted once, in the first leaf that it shares. Links of a leaf leave it as counts and as a spanning star, so a large group of
 near copies sends rows in proportion to its vectors.
 
@@ -31,49 +32,90 @@ from .components import connected_components
 
 @dataclass(frozen=True)
 class ForestSettings:
-    trees: int = 8
+    #: As many trees as it takes for pairs at the threshold to share a leaf with this probability, within these bounds.
+    recall: float = 0.999
+    trees: tuple[int, int] = (4, 48)
     leaf: int = 192
     #: Half the width of the overlap, in units of the projection's spread over the sample.
     spill: float = 0.2
     sample: int = 20_000
+    #: Made pairs at the threshold by which the probability is measured.
+    probes: int = 2_000
     seed: int = 7
 
 
 class Tree:
-    """Cuts by level: node i of a level has the children 2i and 2i+1 below it."""
+    """Directions by level and cuts: node i of a level has the children 2i and 2i+1 below it.
+
+    Nodes that hold enough of the sample are cut at its median. All nodes below such a node, which the sample cannot split, are cut through its mean, so what is kept
+    is bounded by the sample and the depth, however many nodes there are.
+    """
 
     def __init__(self, sample: np.ndarray, total: int, settings: ForestSettings, number: int):
         rng = np.random.default_rng(settings.seed * 1000 + number)
         self.depth = max(0, math.ceil(math.log2(max(1, total) / settings.leaf)))
         self.directions = rng.standard_normal((max(1, self.depth), sample.shape[1]))
         self.directions /= np.linalg.norm(self.directions, axis=1, keepdims=True)
-        self.cuts: list[np.ndarray] = []
         self.margin = settings.spill * float((sample @ self.directions[0]).std()) if len(sample) else 0.0
         held = [(np.arange(len(sample)), sample.mean(axis=0) if len(sample) else np.zeros(sample.shape[1]))]
-        for level in range(self.depth):
+        self.cuts: list[np.ndarray] = []
+        while len(self.cuts) < self.depth and len(sample) >= 16 << len(self.cuts):
             cuts, below = np.empty(len(held)), []
             for i, (rows, centre) in enumerate(held):
-                along = sample[rows] @ self.directions[level]
+                along = sample[rows] @ self.directions[len(self.cuts)]
                 if len(rows) >= 16:
                     centre = sample[rows].mean(axis=0)
                     cuts[i] = np.median(along)
                 else:
-                    cuts[i] = centre @ self.directions[level]
+                    cuts[i] = centre @ self.directions[len(self.cuts)]
                 below += [(rows[along <= cuts[i]], centre), (rows[along > cuts[i]], centre)]
             self.cuts.append(cuts)
             held = below
+        centres = np.array([centre for _, centre in held])
+        #: level below the sampled ones x sampled node above
+        self.deep = self.directions[len(self.cuts) : self.depth] @ centres.T
 
     def leaves(self, vectors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(row, leaf) of every leaf that each vector reaches."""
-        row, node = np.arange(len(vectors)), np.zeros(len(vectors), np.int64)
+        row, node, sampled = np.arange(len(vectors)), np.zeros(len(vectors), np.int64), len(self.cuts)
         for level in range(self.depth):
-            along = (vectors @ self.directions[level])[row] - self.cuts[level][node]
+            cut = self.cuts[level][node] if level < sampled else self.deep[level - sampled][node >> (level - sampled)]
+            along = (vectors @ self.directions[level])[row] - cut
             left, right = along <= self.margin, along > -self.margin
             row = np.concatenate([row[left], row[right]])
             node = np.concatenate([2 * node[left], 2 * node[right] + 1])
         return row, node
 
 
+def sharing(tree: Tree, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whether the vectors a[i] and b[i] share a leaf of the tree."""
+    (ra, la), (rb, lb) = tree.leaves(a), tree.leaves(b)
+    size = 1 << tree.depth
+    out = np.zeros(len(a), bool)
+    out[np.intersect1d(ra * size + la, rb * size + lb) // size] = True
+    return out
+
+
+def grown_forest(sample: np.ndarray, total: int, least: float, settings: ForestSettings) -> list[Tree]:
+    """Trees until made pairs at the threshold share a leaf of one often enough. A pair is a sample vector and the same turned towards another one, so it differs as the data do."""
+    rng, trees = np.random.default_rng(settings.seed), []
+    missed = np.zeros(0, bool)
+    if len(sample) > 1:
+        one, two = (sample[rng.integers(0, len(sample), settings.probes)] for _ in range(2))
+        side = two - one * (one * two).sum(axis=1, keepdims=True)
+        size = np.linalg.norm(side, axis=1)
+        one, side = one[size > 1e-6], side[size > 1e-6] / size[size > 1e-6, None]
+        near = least * one + math.sqrt(max(0.0, 1 - least * least)) * side
+        missed = np.ones(len(one), bool)
+    for number in range(settings.trees[1]):
+        trees.append(Tree(sample, total, settings, number))
+        if len(missed) and trees[0].depth:
+            missed[missed] = ~sharing(trees[-1], one[missed], near[missed])
+        if not trees[0].depth or (len(trees) >= settings.trees[0] and missed.mean() <= 1 - settings.recall):
+            break
+    return trees
+
+
 def unit_rows(blobs: list[bytes], kind: str) -> np.ndarray:
     x = np.frombuffer(b"".join(blobs), kind).reshape(len(blobs), -1).astype(np.float64)
     x /= np.abs(x).max(axis=1, keepdims=True)  # else squares of tiny or huge components leave the range
@@ -100,27 +142,25 @@ def packed_vectors(rows: DataFrame, key: str, vector: str) -> tuple[DataFrame, s
     return wide.mapInArrow(tidied(run), f"key {dict(rows.dtypes)[key]}, blob binary"), kind
 
 
-def leaf_links(x: np.ndarray, earlier: np.ndarray, least: float, block: int = 2048) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Pairs (i < j) of rows of a leaf with cosine >= least, block by block, and whether this is the first leaf that they share.
-
-    earlier: for each row, 1 at each of the leaves before this one that it is in.
-    """
+def leaf_links(x: np.ndarray, least: float, block: int = 2048) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Blocks (first row, first row of the other side) with pairs of rows (i < j) of a leaf with cosine >= least, numbered within their blocks."""
     for lo in range(0, len(x), block):
         for to in range(lo, len(x), block):
             near = x[lo : lo + block] @ x[to : to + block].T >= least
             i, j = np.nonzero(np.triu(near, 1) if lo == to else near)
             if len(i):
-                yield i + lo, j + to, ((earlier[lo : lo + block] @ earlier[to : to + block].T) == 0)[i, j]
+                yield lo, to, i, j
 
 
-def leaves_before(lists: list[np.ndarray], leaf: int) -> np.ndarray:
-    """rows x leaves before `leaf`, of those that hold at least two of the rows."""
-    row = np.repeat(np.arange(len(lists)), [len(p) for p in lists])
-    at = np.concatenate(lists)
+def leaves_before(x: np.ndarray, trees: list[Tree], leaf: int, spread: int) -> np.ndarray:
+    """rows x leaves before `leaf` that hold at least two of the rows: found again from the vectors, so rows travel without their other leaves."""
+    last = leaf // spread
+    parts = [(r, n + t * spread) for t in range(last + 1) for r, n in [trees[t].leaves(x)]]
+    row, at = np.concatenate([r for r, _ in parts]), np.concatenate([n for _, n in parts])
     row, at = row[at < leaf], at[at < leaf]
-    names, column, n = np.unique(at, return_inverse=True, return_counts=True)
+    _, column, n = np.unique(at, return_inverse=True, return_counts=True)
     place = np.cumsum(n > 1) - 1
-    out = np.zeros((len(lists), int((n > 1).sum()) or 1), np.float32)
+    out = np.zeros((len(x), int((n > 1).sum()) or 1), np.float32)
     keep = n[column] > 1
     out[row[keep], place[column[keep]]] = 1
     return out
@@ -165,10 +205,9 @@ def link_vectors(rows: DataFrame, key: str = "vec_id", vector: str = "embedding"
 def _links_of(classes: DataFrame, kind: str, least: float, settings: ForestSettings) -> tuple[DataFrame, DataFrame]:
     total = classes.count()
     sample = sorted(bytes(r[0]) for r in hash_sample(classes.select("blob", "class"), F.col("class"), settings.sample).select("blob").collect())
-    base = unit_rows(sample, kind)
-    trees = [Tree(base, total, settings, t) for t in range(settings.trees)]
-    trees_held = classes.sparkSession.sparkContext.broadcast(trees)  # size: cuts of total / leaf nodes and the directions
-    spread = 1 << max((t.depth for t in trees), default=0)
+    trees = grown_forest(unit_rows(sample, kind), total, least, settings)
+    trees_held = classes.sparkSession.sparkContext.broadcast(trees)  # bounded by the sample: cuts and means of its nodes
+    spread = 1 << trees[0].depth
 
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -176,14 +215,9 @@ def _links_of(classes: DataFrame, kind: str, least: float, settings: ForestSetti
                 batch = whole.slice(lo, 4096)
                 x = unit_rows(batch.column(2).to_pylist(), kind)
                 every = [t.leaves(x) for t in trees_held.value]
-                row = np.concatenate([r for r, _ in every])
+                at = pa.array(np.concatenate([r for r, _ in every]))
                 leaf = np.concatenate([n + t * spread for t, (_, n) in enumerate(every)])
-                order = np.lexsort([leaf, row])
-                row, leaf = row[order], leaf[order]
-                starts = np.searchsorted(row, np.arange(len(x) + 1))
-                paths = pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pa.array(leaf, pa.int64()))
-                at = pa.array(row)
-                yield pa.record_batch([pa.array(leaf, pa.int64()), batch.column(0).take(at), batch.column(1).take(at), batch.column(2).take(at), paths.take(at)], names=["leaf", "rep", "n", "blob", "paths"])
+                yield pa.record_batch([pa.array(leaf, pa.int64()), *[batch.column(c).take(at) for c in range(3)]], names=["leaf", "rep", "n", "blob"])
 
     def compare(t: pa.Table) -> pa.Table:
         leaf = t.column("leaf")[0].as_py()
@@ -191,16 +225,24 @@ def _links_of(classes: DataFrame, kind: str, least: float, settings: ForestSetti
         order = np.argsort(rep, kind="stable")
         x = unit_rows(t.column("blob").to_pylist(), kind)[order]
         rep, n = rep[order], n[order]
-        lists = [t.column("paths")[int(k)].values.to_numpy() for k in order]
         links, label = np.zeros(len(x), np.int64), np.arange(len(x))
-        for i, j, own in leaf_links(x, leaves_before(lists, leaf), least):
-            np.add.at(links, i[own], n[j[own]])
-            np.add.at(links, j[own], n[i[own]])
-            label = np.minimum(label, roots(len(x), np.concatenate([i, np.arange(len(x))]), np.concatenate([j, label])))
+        linked = np.zeros(len(x), bool)
+        for lo, to, i, j in leaf_links(x, least):
+            linked[lo + i] = linked[to + j] = True
+        if linked.any():  # once more, with the leaves before of the linked ones: a pair counts in the first leaf that both are in
+            found = leaves_before(x[linked], trees_held.value, leaf, spread)
+            earlier = np.zeros((len(x), found.shape[1]), np.float32)
+            earlier[linked] = found
+            for lo, to, i, j in leaf_links(x, least):
+                own = ((earlier[lo : lo + 2048] @ earlier[to : to + 2048].T) == 0)[i, j]
+                i, j = i + lo, j + to
+                np.add.at(links, i[own], n[j[own]])
+                np.add.at(links, j[own], n[i[own]])
+                label = np.minimum(label, roots(len(x), np.concatenate([i, np.arange(len(x))]), np.concatenate([j, label])))
         keep = (links > 0) | (label < np.arange(len(x)))
         return pa.table({"rep": pa.array(rep[keep]), "root": pa.array(rep[label[keep]]), "links": pa.array(links[keep], pa.int64())})
 
     key = dict(classes.dtypes)["rep"]
-    indexed = classes.select("rep", "n", "blob").mapInArrow(tidied(index), f"leaf long, rep {key}, n long, blob binary, paths array<long>")
+    indexed = classes.select("rep", "n", "blob").mapInArrow(tidied(index), f"leaf long, rep {key}, n long, blob binary")
     found = materialize(indexed.groupBy("leaf").applyInArrow(compare, f"rep {key}, root {key}, links long"), "leaf-links")
     return found.filter("rep <> root").select(F.col("rep").alias("a"), F.col("root").alias("b")), found.select("rep", "links")
