@@ -17,7 +17,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, materialize
+from .common import WORD, join_by_key, materialize
 
 STATS = ("log_words", "word_chars", "symbols", "dup_lines", "repeats")
 
@@ -117,23 +117,24 @@ def _squared(rows: DataFrame, out: str) -> DataFrame:
 def mcd_verdicts(rows: DataFrame, settings: RobustSettings = RobustSettings()) -> DataFrame:
     """rows (g, sound, x0.. , any others) with distance2; rows that aren't sound take no part in the estimates but get a distance.
 
-    The table of estimates has one row a group; it is joined by key, and Spark sends it whole only while it is small.
+    The table of estimates has one row a group; rows meet it without being dealt by group.
     """
     s = settings
     sound = rows.filter("sound")
     every = [F.lit("*").alias("g"), *[f"x{i}" for i in range(D)]]
     both = sound.select("g", *[f"x{i}" for i in range(D)]).union(sound.select(*every))  # '*': all documents
-    sizes = both.groupBy("g").agg(F.count("*").alias("_n"), *[F.percentile_approx(f"x{i}", F.lit(0.5), F.lit(2000)).alias(f"m{i}") for i in range(D)])
-    centred = both.join(sizes, "g")
+    sizes = materialize(both.groupBy("g").agg(F.count("*").alias("_n"), *[F.percentile_approx(f"x{i}", F.lit(0.5), F.lit(2000)).alias(f"m{i}") for i in range(D)]), "sizes")
+    n = sizes.count()
+    centred = join_by_key(both, sizes, ["g"], n)
     spread = centred.groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(D)], *[F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), F.lit(0.5), F.lit(2000)).alias(f"_d{i}") for i in range(D)])
     estimate = spread.select("g", *[f"m{i}" for i in range(D)], *[(F.greatest(F.col(f"_d{i}") * 1.4826, F.lit(s.floor[i])) if i == j else F.lit(0.0)).alias(f"l{i}{j}") for i, j in PAIRS])
     plain = _with_factor(_moments(both, ["g"], s.floor)).drop("n")
     estimate = materialize(estimate.withColumn("start", F.lit(0)).unionByName(plain.withColumn("start", F.lit(1))), "estimate")
     volume = reduce(lambda x, y: x + y, [2 * F.log(F.col(f"l{i}{i}")) for i in range(D)])
     for _ in range(s.steps):
-        measured = _squared(both.join(estimate, "g"), "d2").select("g", "start", "d2", *[f"x{i}" for i in range(D)])
+        measured = _squared(join_by_key(both, estimate, ["g"], 2 * n), "d2").select("g", "start", "d2", *[f"x{i}" for i in range(D)])
         cut = materialize(measured.groupBy("g", "start").agg(F.percentile_approx("d2", F.lit(s.share), F.lit(2000)).alias("_cut")), "cut")
-        inner = measured.join(cut, ["g", "start"]).filter("d2 <= _cut")
+        inner = join_by_key(measured, cut, ["g", "start"], 2 * n).filter("d2 <= _cut")
         later = materialize(_with_factor(_moments(inner, ["g", "start"], s.floor)).drop("n"), "estimate")
         change = later.select("g", "start", volume.alias("_v")).join(estimate.select("g", "start", volume.alias("_w")), ["g", "start"]).agg(F.max(F.abs(F.col("_v") - F.col("_w")))).first()[0]
         estimate = later
@@ -141,9 +142,12 @@ def mcd_verdicts(rows: DataFrame, settings: RobustSettings = RobustSettings()) -
             break
     fields = [c for c in estimate.columns if c not in ("g", "start")]
     estimate = materialize(estimate.groupBy("g").agg(F.min(F.struct(volume.alias("_v"), "start", *fields)).alias("_e")).select("g", *[F.col(f"_e.{c}").alias(c) for c in fields]), "estimate")
-    counts = both.groupBy("g").count().filter((F.col("count") >= s.least_rows) & (F.col("g") != "*")).select(F.col("g").alias("_own"))
-    judged = rows.join(counts, F.col("g") == F.col("_own"), "left").withColumn("_by", F.coalesce("_own", F.lit("*"))).drop("_own")
-    return _squared(judged.join(estimate.withColumnRenamed("g", "_by"), "_by", "left"), "d2").withColumn("distance2", F.col("d2") / F.lit(s.consistency)).drop("_by", "d2", *[f"m{i}" for i in range(D)], *[f"l{i}{j}" for i, j in PAIRS])
+    if not n:  # no sound row: nothing to estimate from
+        return rows.withColumn("distance2", F.lit(None).cast("double"))
+    # every group with the estimate that its documents are judged by; groups without a sound row are judged by all documents
+    groups = materialize(rows.select("g").distinct().join(sizes.select("g", "_n"), "g", "left").withColumn("_by", F.when(F.coalesce("_n", F.lit(0)) >= s.least_rows, F.col("g")).otherwise(F.lit("*"))).drop("_n"), "groups")
+    by_group = groups.join(estimate.withColumnRenamed("g", "_by"), "_by")
+    return _squared(join_by_key(rows, by_group, ["g"], groups.count()), "d2").withColumn("distance2", F.col("d2") / F.lit(s.consistency)).drop("_by", "d2", *[f"m{i}" for i in range(D)], *[f"l{i}{j}" for i, j in PAIRS])
 
 
 def judge(docs: DataFrame, settings: RobustSettings = RobustSettings()) -> DataFrame:
