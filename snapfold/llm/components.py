@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import discard, materialize
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -33,7 +33,9 @@ def connected_components(links: DataFrame, a: str = "a", b: str = "b", most_roun
         if now == mark or now[0] == 0:
             break
         mark = now
-        edges = materialize(_star(_star(edges, True), False), "links")
+        later = materialize(_star(_star(edges, True), False), "links")
+        discard(edges)
+        edges = later
     else:
         raise RuntimeError("components did not settle")
     members = edges.select(F.col("a").alias("node"), F.col("b").alias("component"))

@@ -85,5 +85,17 @@ _OP10 = f"""WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_a
   c AS (SELECT r.doc_id, r.source, r.size, t.source_size, t.target, CASE WHEN t.source_size > 0 THEN t.target / t.source_size ELSE 0.0 END AS each, {_unit("'mix'", "coalesce(r.source, chr(0))")} AS u, n FROM r JOIN t ON r.source IS NOT DISTINCT FROM t.source)
   SELECT doc_id, size, source_size, target, CAST(size * least(floor(each * n + u) - floor(each * (n - 1) + u), 2) AS BIGINT) AS taken, source, CAST(least(floor(each * n + u) - floor(each * (n - 1) + u), 2) AS INTEGER) AS taken_copies FROM c"""
 
+_OP5 = """WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings WHERE len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+  links AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.e) = len(b.e) AND list_cosine_similarity(a.e, b.e) >= 0.9),
+  reach(id, node) AS (SELECT vec_id, vec_id FROM embeddings UNION SELECT r.id, l.b FROM reach r JOIN links l ON r.node = l.a),
+  c AS (SELECT id AS vec_id, min(node) AS component_id FROM reach GROUP BY 1), n AS (SELECT a AS vec_id, count(*) AS n FROM links GROUP BY 1)
+  SELECT vec_id, coalesce(n.n, 0) AS n_links, component_id, component_id = vec_id AS kept FROM c LEFT JOIN n USING (vec_id)"""
+
+#: All windows of 100 bytes, as 200 hex digits; those that aren't the first of their equals make runs, and what lies between runs is kept.
+_OP8 = f"""WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, CAST(strlen(coalesce(text, '')) AS BIGINT) AS n FROM documents), w AS (SELECT doc_id, s, md5(substr(h, 2 * s + 1, {2 * suffixes.LENGTH})) AS m FROM (SELECT doc_id, h, unnest(range(0, n - {suffixes.LENGTH - 1})) AS s FROM d WHERE n >= {suffixes.LENGTH})),
+  l AS (SELECT doc_id, s FROM (SELECT doc_id, s, row_number() OVER (PARTITION BY m ORDER BY doc_id, s) AS k FROM w) WHERE k > 1), g AS (SELECT doc_id, s, sum(o) OVER (PARTITION BY doc_id ORDER BY s) AS g FROM (SELECT doc_id, s, CASE WHEN s > lag(s) OVER (PARTITION BY doc_id ORDER BY s) + {suffixes.LENGTH} THEN 1 ELSE 0 END AS o FROM l)),
+  r AS (SELECT doc_id, min(s) AS a, max(s) + {suffixes.LENGTH} AS b FROM g GROUP BY doc_id, g), e AS (SELECT doc_id, a, b FROM r UNION ALL SELECT doc_id, n, n FROM d), p AS (SELECT doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a, b), 0) AS z FROM e)
+  SELECT doc_id, any_value(n) AS n_bytes, CAST(sum(b - a) AS BIGINT) AS n_removed, count(*) - 1 AS n_spans, sha256(unhex(string_agg(substr(h, 2 * z + 1, 2 * (a - z)), '' ORDER BY a, b))) AS kept_sha256 FROM p JOIN d USING (doc_id) GROUP BY doc_id"""
+
 #: The others: model fitting, signatures, tokenizing, heuristics and iteration are beyond SQL; tests hold them against brute force.
-ORACLES = {"op3_rendezvous_sharding": _OP3, "op10_systematic_mixing": _OP10}
+ORACLES = {"op3_rendezvous_sharding": _OP3, "op5_projection_forest": _OP5, "op8_suffix_dedup": _OP8, "op10_systematic_mixing": _OP10}

@@ -7,7 +7,7 @@ A byte goes if a string of `length` bytes that covers it also starts earlier (sm
 2. Anchors that occur again are looked up in their texts; each brings the bytes of its own windows: its context.
 3. Suffix buckets. Suffixes that share an anchor's bytes at the same distance form a bucket; contexts are laid out so that all suffixes of a bucket
    have the same place in the period of a difference cover. The ranks of the cover's places are computed once per block, by doubling steps of one period. A bucket is then sorted at once by few bytes and
-   two ranks: a tie as long as a window ends at a cover place less than one period ahead, whose rank decides. Memory is bounded by a block.
+   two ranks: a tie as long as a window ends at a cover place less than one period ahead, whose rank decides. Memory is that of a block of groups; a group of more contexts than a block is laid out whole.
 4. Windows that aren't the first of their equals become spans, spans of a document are united.
 
 Map tasks combine before the shuffle: of equal contexts in a batch only the least goes on. doc_id names a document: rows that share it count as one
