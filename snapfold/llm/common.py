@@ -19,6 +19,10 @@ WORD = r"[^\x20\x09-\x0D]+"
 BATCH_ROWS = 1000
 
 
+#: Whether Spark deletes a query's shuffle files when it ends (versions that don't know this keep them until the driver collects garbage).
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     setting = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(setting)) <= BATCH_ROWS:
@@ -38,10 +42,17 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def materialize(df: DataFrame, what: str = "stage") -> DataFrame:
-    """Write df to the shared folder and read it back: lineage ends there and lost executors lose nothing."""
+    """Write df to the shared folder and read it back: lineage ends there and lost executors lose nothing. Shuffle files go as soon as all is written."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    held = spark.conf.get(CLEANUP, None)
+    if held is not None:
+        spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        if held is not None:
+            spark.conf.set(CLEANUP, held)
     out = spark.read.schema(df.schema).parquet(path)
     out._stage_path = path
     return out
