@@ -1,6 +1,7 @@
 """SQL twins of whole queries, fitted models against plain computations, and the pipeline on odd, empty and clashing tables."""
 
 import collections
+from types import SimpleNamespace
 
 import duckdb
 import numpy as np
@@ -11,6 +12,7 @@ import corpus_pipeline
 from snapfold.llm import quality_bayes, robust_rules
 from snapfold.llm.common import SMALL_ROWS, hash_sample, join_by_key, materialize, shared_dir, table, unused
 from snapfold.llm.queries import ORACLES, QUERIES
+from snapfold.sources import sinks
 
 
 def cell(v):
@@ -161,16 +163,16 @@ def test_samples_are_the_same_every_time(spark):
     assert unused("x", rows) == "x" and unused("K", rows) == "_K"
 
 
-def test_a_cluster_must_name_a_shared_folder(spark, monkeypatch):
-    monkeypatch.setattr(spark.sparkContext, "master", "spark://somewhere:7077")
-    held = spark.conf.get("spark.checkpoint.dir", None)
-    spark.conf.unset("spark.checkpoint.dir")
-    try:
+@pytest.mark.parametrize("folder", [shared_dir, sinks.shared_folder])
+def test_a_cluster_must_name_a_shared_folder(folder):
+    def session(master, named=None):
+        return SimpleNamespace(conf=SimpleNamespace(get=lambda key, default: named or default), sparkContext=SimpleNamespace(master=master, applicationId=f"app {master}"))
+
+    for master in ("spark://somewhere:7077", "yarn", "local-cluster[2,1,1024]"):
         with pytest.raises(ValueError):
-            shared_dir(spark)
-    finally:
-        if held:
-            spark.conf.set("spark.checkpoint.dir", held)
+            folder(session(master))
+        assert folder(session(master, "hdfs://shared")) == "hdfs://shared"
+    assert folder(session("local[4]")) == folder(session("local[4]")) != folder(session("local"))
 
 
 @pytest.mark.parametrize("case", ["odd", "empty", "clashing"])
