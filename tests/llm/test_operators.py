@@ -280,6 +280,27 @@ def test_fuzzy_passages_are_recalled(spark, changed):
     assert np.mean([len(w & got[k]) >= 0.8 * len(w) for k, w in want.items()]) >= 0.95
 
 
+def test_no_hopeful_chain_is_left_out():
+    """What the quick test of a chain on one diagonal refuses gives no passage when it, or parts of it, are aligned; it refuses most that give none."""
+    import pyarrow as pa
+
+    rng, s, rows = np.random.default_rng(9), chaining.ChainSettings(k=4, words=24, margin=10), []
+    for _ in range(400):
+        n, shift = int(rng.integers(14, 70)), int(rng.integers(-5, 6))
+        x = rng.integers(0, 1 << 32, n, dtype=np.uint64).astype(np.uint32)
+        y = np.concatenate([rng.integers(0, 1 << 32, max(0, shift), dtype=np.uint64).astype(np.uint32), x[max(0, -shift) :]])
+        y = np.where(rng.random(len(y)) < rng.uniform(0, 0.5), 1, y).astype(np.uint32)
+        at = [i for i in range(n - s.k + 1) if 0 <= i + shift and i + shift + s.k <= len(y) and (x[i : i + s.k] == y[i + shift : i + shift + s.k]).all()]
+        if at:
+            a = np.array(at[:: int(rng.integers(1, 4))])
+            rows.append((x, y, a, a + shift))
+    blobs = lambda i: pa.array([r[i].tobytes() for r in rows], pa.binary())
+    lists = lambda i, by: pa.array([(r[i] + by).tolist() for r in rows], pa.list_(pa.int64()))
+    got = chaining.hopeful(blobs(0), blobs(1), lists(2, 100), lists(3, 200), np.full(len(rows), 100), np.full(len(rows), 200), s)
+    want = np.array([bool(list(chaining.passages(x, y, a, b, np.ones(len(a), int), s))) for x, y, a, b in rows])
+    assert not (want & ~got).any() and want.sum() > 50 and (~got).sum() > 50 and (got == want).mean() > 0.9
+
+
 def test_fenwick_chains_are_the_best():
     rng = np.random.default_rng(2)
     for _ in range(30):
@@ -372,6 +393,31 @@ def test_forest(spark, none):
     assert forest.link_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
 
 
+@pytest.mark.parametrize("mean", [0.0, 0.8])
+def test_deep_forests_keep_pairs_at_the_threshold(mean):
+    """Production leaves over many vectors, with and without a strong common mean: recall of pairs at cosine 0.9, and what is kept does not grow with the table."""
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((20_000, 48)) * np.geomspace(2, 0.3, 48)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    x = x * (1 - mean * 0.5) + mean * 0.5 / np.sqrt(48)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    one, other = x[:500], rng.standard_normal((500, 48)) * np.geomspace(2, 0.3, 48)
+    side = other - one * (one * other).sum(axis=1, keepdims=True)
+    near = 0.9 * one + np.sqrt(1 - 0.81) * side / np.linalg.norm(side, axis=1, keepdims=True)
+    sizes, counts = [], []
+    for total in (20_000, 20_000_000):
+        trees = forest.grown_forest(x, total, 0.9, forest.ForestSettings())
+        together = np.zeros(500, bool)
+        for t in trees:
+            together |= forest.sharing(t, one, near)
+        assert together.mean() >= 0.98, (total, len(trees))
+        sizes.append(sum(sum(map(len, t.cuts)) + t.deep.size for t in trees) / len(trees))
+        counts.append(len(trees))
+    assert counts[1] > counts[0] and sizes[1] < 2 * 20_000 / 16 * trees[0].depth < 1 << trees[0].depth  # bounded by the sample and the depth
+    row, leaf = trees[0].leaves(x[:2000])
+    assert set(row) == set(range(2000)) and leaf.max() < 1 << trees[0].depth
+
+
 # ---------------------------------------------------------------- scoring and quality
 
 
@@ -399,74 +445,152 @@ def test_vocabulary_by_shuffle_gives_the_same(docs, monkeypatch):
     assert mixing_model.score_texts(docs).select("doc_id", "n_known", F.round("base_score", 5)).orderBy("doc_id").collect() == want
 
 
-def test_scores_are_probabilities():
-    """All continuations of a context by one symbol add up to 1."""
-    import pyarrow as pa
+def random_mixer(texts, settings=None, seed=1):
+    """A lexicon of texts, and a mixer with random tables and weights."""
+    m = mixing_model
+    settings = settings or m.MixSettings(block=8, guides=3)
+    words_of = collections.Counter(w for t in texts for w in words(t))
+    hashed = {w: one_chunk(m, w) for w in words_of}
+    top = sorted(words_of, key=lambda w: (-words_of[w], hashed[w]))
+    byte = np.bincount(np.frombuffer(" ".join(texts).encode(), np.uint8), minlength=256)
+    lexicon = m.Lexicon(np.array([hashed[w] for w in top], np.uint64), np.array([words_of[w] for w in top]), len(texts), 5, byte, settings)
+    rng = np.random.default_rng(seed)
+    tables = [rng.integers(-40, 40, 1 << 16).astype(np.int8) for _ in range(m.PREDICTORS)]
+    return m.Mixer(lexicon, tables, rng.uniform(0, 0.6, (m.GATES, m.PREDICTORS)), settings), top
 
-    from snapfold.llm.bytekernel import chunks
 
-    symbol, share = mixing_model.symbol_order(mixing_model.byte_counts([b"some words to count some letters"] * 3))
-    code = mixing_model.Code(share)
-    rng = np.random.default_rng(0)
-    tables = rng.integers(-90, 90, (sum(1 << b for b in mixing_model.TABLES.values()), 64)).astype(np.int8)
-    scorer = mixing_model.Scorer(tables, symbol, code, mixing_model.MixSettings())
-    whole = 0.0
-    for s in range(64):
-        text = next(iter(chunks(pa.array([b"so"], pa.binary()))))
-        text.data = text.data.copy()
-        table_of = np.full(256, s, np.uint8)
-        table_of[ord("s")] = symbol[ord("s")]
-        scorer.symbol = table_of  # the second place stands for symbol s, whatever its byte
-        whole += 10 ** scorer.log10(text)[0] * (256 if s == mixing_model.ESCAPE else 1)  # the escape is charged for its byte as well
-    first = 10 ** scorer.log10(next(iter(chunks(pa.array([b"s"], pa.binary())))))[0]
-    assert abs(whole / first - 1) < 1e-4
-
-
-def test_weights_learn_from_every_decision_of_earlier_blocks_only():
-    """A text's first block is scored with the starting weights whatever comes in it, and its second by one step of all the first one's decisions."""
-    import pyarrow as pa
+def one_chunk(m, text):
+    return int(m.tokens_of(m.lowered(chunk_of([text])))[3][0])
 
-    from snapfold.llm.bytekernel import chunks
 
-    symbol, share = mixing_model.symbol_order(mixing_model.byte_counts([b"e" * 5000 + b"t" * 2000 + b"a" * 900 + b"o" * 400 + b"zqjxkvbw"]))
-    code, settings = mixing_model.Code(share), mixing_model.MixSettings(block=8)
-    tables = np.random.default_rng(1).integers(-60, 60, (sum(1 << b for b in mixing_model.TABLES.values()), 64)).astype(np.int8)
-    scorer = mixing_model.Scorer(tables, symbol, code, settings)
-    text = next(iter(chunks(pa.array([b"zqjxkvbwzqjxkvbw"], pa.binary()))))
-    rows = [r + b for r, b in zip(mixing_model.contexts(text), scorer.base, strict=True)]
-    weights, total = np.full((mixing_model.GATES, len(rows)), settings.start), 0.0
-    for lo in (0, 8):
-        slope, many = np.zeros_like(weights), np.zeros(mixing_model.GATES)
-        for at in range(lo, lo + 8):
-            s = symbol[text.data[at]]
-            for depth in range(code.length[s]):
-                gate, sign = min(depth, mixing_model.GATES - 1), float(code.sign[code.first[s] + depth])
-                x = np.array([tables[r[at], code.node[code.first[s] + depth]] for r in rows], float) * mixing_model.STEP
-                p = 1 / (1 + np.exp(-np.clip(sign * weights[gate] @ x, -12, 12)))
-                total += np.log10(p)
-                slope[gate] += (1 - p) * sign * x
-                many[gate] += 1
-        weights += settings.rate * slope / np.sqrt(np.maximum(many, 1))[:, None]
-    assert max(code.length[symbol[text.data]]) > mixing_model.GATES and abs(scorer.log10(text)[0] - total) < 1e-3
-
-
-def test_every_byte_counts_and_has_a_path_of_its_own(spark):
-    """Bytes found only behind the first 20 000 of a text are counted, and the probabilities of all bytes at a place add up to 1."""
+def chunk_of(texts):
     import pyarrow as pa
 
     from snapfold.llm.bytekernel import chunks
 
-    counts = mixing_model.corpus_byte_counts(spark.createDataFrame([(bytearray(b"ab " * 10_000 + "Ж".encode() * 50),), (bytearray(b"x"),)], "t binary"))
-    assert counts[0xD0] == 51 and counts[0x96] == 51 and counts[ord("a")] == 10_001 and counts[ord("x")] == 2
-    (symbol, share), second = mixing_model.symbol_order(counts), mixing_model.second_symbols(counts)
-    assert len(set(zip(symbol.tolist(), second.tolist(), strict=True))) == 256
-    tables = np.random.default_rng(2).integers(-60, 60, (sum(1 << b for b in mixing_model.TABLES.values()), 64)).astype(np.int8)
-    scorer = mixing_model.Scorer(tables, symbol, mixing_model.Code(share), mixing_model.MixSettings(), second)
-    chunk = lambda data: mixing_model.Chunk(np.frombuffer(data, np.uint8), np.array([0, len(data)]), 0)
-    head = 10 ** scorer.log10(chunk(b"ab"))[0]
-    some = sum(10 ** scorer.log10(chunk(b"ab" + bytes([b])))[0] for b in range(256))
-    assert some / head <= 1 + 1e-4 and some / head > 0.3  # openers leave the few second symbols that no byte has
-    assert next(iter(chunks(pa.array([b"a"], pa.binary())))).data.tolist() == [97]
+    return next(iter(chunks(pa.array([t.encode() if isinstance(t, str) else t for t in texts], pa.binary()))))
+
+
+LM_TEXTS = ["the cat and the dog and the end", "the dog is a cat", "an end to the cat"]
+
+
+def test_scores_are_probabilities():
+    """At a place, the probabilities of the end, the escape and all words add up to 1, and those of all bytes of a spelled word too."""
+    m = mixing_model
+    mixer, top = random_mixer(LM_TEXTS)
+    units = m.Units(m.lowered(chunk_of(["the zq"])), mixer.lexicon)
+    n = mixer.lexicon.code.words
+    assert len(top) + 2 == n and units.symbol.tolist()[1:] == [1, n + ord("z"), n + ord("q"), n + 32, 0]
+    for place, choices in ((0, range(n)), (1, range(n)), (2, range(n, n + 256)), (4, range(n, n + 256))):
+        whole = 0.0
+        for x in choices:
+            units.symbol[place] = x
+            d = m.Decisions(units, np.array([place]), mixer.lexicon.code)
+            rows, gate = mixer.inputs(d)
+            dot = (rows * mixer.weights[gate]).sum(axis=1) * m.STEP
+            whole += np.prod(1 / (1 + np.exp(np.where(d.bit == 1, -dot, dot))))
+        assert abs(whole - 1) < 1e-5
+
+
+def test_scores_equal_a_plain_loop():
+    """Decision by decision: contexts by name, a block's decisions teach the blocks to come, and rare words of training texts are spelled as well."""
+    m = mixing_model
+    mixer, top = random_mixer(LM_TEXTS)
+    s, code, fold = mixer.settings, mixer.lexicon.code, lambda x: int(m.folded(np.array([x & (2**64 - 1)], np.uint64))[0])
+    unit_of, prime = {w: i + 2 for i, w in enumerate(top)}, 0x9E3779B97F4A7C15
+
+    def spread(symbol, depth):
+        node = int(code.bits[symbol]) >> (int(code.length[symbol]) - depth)
+        x = (node + ((symbol >= code.words) << 31)) * 0x9E3779B1 % 2**32
+        return (x ^ (x >> 15)) * 0x85EBCA77 % 2**32
+
+    def units(text):
+        seen, guides, out = [], [], []
+        for w in [*words(text.lower()), None]:
+            h = [one_chunk(m, x) for x in seen[::-1][:3]] + [0] * 3
+            g = (guides[::-1] + [0, 0])[:2]
+            u = 0 if w is None else unit_of.get(w, 1)
+            out.append((u, [0, g[0] + 1, (g[0] << 20) + g[1] + (1 << 40), h[0] + 3, h[0] * 5 + h[1] * prime, h[1] + h[2] * prime + 7]))
+            for i, b in enumerate(w.encode() + b" " if u == 1 else b""):
+                last = [sum(w.encode()[i - 1 - j] << (8 * j) for j in range(min(k, i))) + (k << 56) for k in range(1, 5)]
+                prefix = int(chunk_of([w]).range_hash(np.array([0]), np.array([i]))[0])
+                out.append((code.words + b, [last[0], last[1], last[1] + (g[0] << 32) + (1 << 60), last[2], last[3], prefix + prime]))
+            seen.append(w)
+            if 1 < u < 2 + mixer.lexicon.guides:
+                guides.append(u)
+        return out
+
+    def score(text):
+        weights, taught, total, todo = mixer.weights.astype(np.float32).astype(float), np.zeros(m.GATES), 0.0, units(text)
+        for lo in range(0, len(todo), s.block):
+            slope, more = np.zeros_like(weights), np.zeros(m.GATES)
+            for symbol, context in todo[lo : lo + s.block]:
+                for depth in range(code.length[symbol]):
+                    x = np.array([t[((fold(c) + spread(symbol, depth)) % 2**32) >> 16] for t, c in zip(mixer.tables, context, strict=True)], float)
+                    gates = m.WORD_GATES if symbol < code.words else [6 + g for g in m.BYTE_GATES]
+                    gate = gates[min(depth, len(gates) - 1)] * m.KNOWN + int(x[3] != 0) + int(x[4] != 0)
+                    sign = 2 * (int(code.bits[symbol]) >> (int(code.length[symbol]) - depth - 1) & 1) - 1
+                    p = 1 / (1 + np.exp(-np.clip(sign * weights[gate] @ x * m.STEP, -12, 12)))
+                    total += np.log10(p)
+                    slope[gate] += (1 - p) * sign * x * m.STEP
+                    more[gate] += p * (1 - p)
+            taught += more
+            weights += slope / (s.trust + 6 * taught)[:, None]
+        return total
+
+    texts = ["", "The cat and zebra THE dog", "an end to " + "the cat is unseen and dog " * 9, "qq"]
+    got = mixer.log10(m.Units(m.lowered(chunk_of(texts)), mixer.lexicon))
+    assert np.allclose(got, [score(t) for t in texts], rtol=1e-4, atol=1e-3)
+    taught = m.Units(m.lowered(chunk_of(["the to"])), mixer.lexicon, teach=True).symbol.tolist()
+    spelt = lambda w: [code.words + b for b in w.encode() + b" "]
+    assert taught == [unit_of["the"], *spelt("the"), unit_of["to"], 1, *spelt("to"), 0]
+    assert m.Units(m.lowered(chunk_of(["the to"])), mixer.lexicon, alone=True).symbol.tolist() == [unit_of["the"], 1, *spelt("to"), 0]
+    few = random_mixer(LM_TEXTS, m.MixSettings(spelt=3))[0].lexicon  # words outside occur five times: they teach spelling enough
+    assert m.Units(m.lowered(chunk_of(["the to"])), few, teach=True).symbol.tolist() == [unit_of["the"], unit_of["to"], 1, *spelt("to"), 0]
+
+
+def test_counts_are_those_of_all_decisions():
+    m = mixing_model
+    mixer, _ = random_mixer(LM_TEXTS)
+    units = m.Units(m.lowered(chunk_of(LM_TEXTS)), mixer.lexicon, teach=True)
+    counts = m.Counts([16] * m.PREDICTORS)
+    counts.add(units, mixer.lexicon.code, step=7)
+    d = m.Decisions(units, np.arange(len(units.symbol)), mixer.lexicon.code)
+    for j, t in enumerate(counts.tables):
+        want = np.zeros(2 << 16)
+        for cell, bit in zip(d.cells(j, 16).tolist(), d.bit.tolist(), strict=True):
+            want[2 * cell + bit] += 1
+        assert (t == want).all()
+    assert m.log_odds(np.array([0, 0, 9, 0, 0, 9])).tolist() == [0, -41, 41]
+    big, most = m.table_bits(10**12, mixer.settings), mixer.settings.most_bits
+    assert max(m.table_bits(10**6, mixer.settings)) < max(big) == most and m.table_bits(0, mixer.settings)[0] == 16
+
+
+def test_codes_are_whole_and_short():
+    rng = np.random.default_rng(4)
+    for weights in (rng.integers(1, 1000, 300), np.array([1, 1]), 2 ** np.arange(40)):
+        length = mixing_model.code_lengths(weights).astype(int)
+        bits = mixing_model.canonical(length)
+        assert abs((0.5**length).sum() - 1) < 1e-12 and len(set(bits.tolist())) == len(bits) and length.max() < 31
+        codes = [f"{b:b}"[1:] for b in bits.tolist()]
+        assert [len(c) for c in codes] == length.tolist()
+        assert not any(a != b and b.startswith(a) for a in codes[:60] for b in codes[:60])
+        share = weights / weights.sum()
+        assert (share * length).sum() < -(share * np.log2(share)).sum() + 1
+
+
+def test_every_byte_and_token_counts(spark):
+    """Also those behind the first 20 000 bytes of a text."""
+    d = spark.createDataFrame([(bytearray(b"ab " * 10_000 + "Ж".encode() * 50),), (bytearray(b"x AB"),)], "t binary")
+    counted = {(r.kind, r.token): r.n for r in mixing_model.token_counts(d).collect()}
+    assert [counted[1, b] for b in (0xD0, 0x96, ord("a"), ord("x"))] == [50, 50, 10_001, 1]
+    assert counted[0, int(mixing_model.END_TOKEN)] == 2 and sorted(n for (k, t), n in counted.items() if not k) == [1, 1, 2, 10_001]
+
+
+def test_the_mixture_beats_the_base_on_texts_it_has_not_learnt(spark):
+    """The base charges half a count for any new word, whatever its spelling; the model spells it and still needs fewer bits in all."""
+    p = mixing_model.score_texts(table(spark, "/root/testdata/sf0.1", "documents")).filter("held_out").agg(F.sum("score").alias("score"), F.sum("base_score").alias("base")).first()
+    assert p.score > 0.99 * p.base
 
 
 def test_base_rules(odd, none, docs):
