@@ -352,6 +352,20 @@ def test_sliding_deletion_by_brute_force(spark):
     assert got == want and any(x for _, x in want.values()) and not all(x for _, x in want.values())
 
 
+def test_sizes_of_long_chains_are_of_lines_in_a_version(spark, monkeypatch):
+    """One key twice: in a version with 5 KB, and years later, in none, with 50 KB. The SQL twin sees the same."""
+    made = duckdb.connect()
+    made.execute("CREATE TABLE part AS SELECT * FROM (VALUES (1::BIGINT, 5), (2::BIGINT, 50), (3::BIGINT, 7)) AS t(p_partkey, p_size)")
+    made.execute("""CREATE TABLE lineitem AS SELECT o::BIGINT AS l_orderkey, p::BIGINT AS l_partkey, 1::BIGINT AS l_suppkey, n::INTEGER AS l_linenumber, d::TIMESTAMP AS l_shipdate FROM
+      (VALUES (1, 1, 1, '1995-03-01'), (1, 2, 1, '2004-01-01'), (1, 3, 2, '1995-01-02'), (2, 2, 1, '1995-02-01')) AS t(o, p, n, d)""")
+    frames = {t: spark.createDataFrame(made.execute(f"SELECT * FROM {t}").fetchdf()) for t in ("part", "lineitem")}
+    monkeypatch.setattr(tables, "load", lambda _, __, name: frames[name])
+    sizes = {r.fp: r.chunk_bytes for r in tables.chain_runs(spark, "").collect()}
+    assert sorted(sizes.values()) == [5 * 1024, 7 * 1024, 50 * 1024]
+    got, want = queries.QUERIES["q_leak_long"](spark, "").toPandas(), made.execute(queries.ORACLES["q_leak_long"]).fetchdf()
+    assert rows_of(got) == rows_of(want)
+
+
 def test_table_3_ranks_the_methods_as_reported(spark):
     t = {(r.method, r.p): r for r in queries.QUERIES["q_table3"](spark, "/root/testdata/sf0.01").collect()}
     for p in (4, 8):
