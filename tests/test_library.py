@@ -322,6 +322,37 @@ def test_grouped_sweep_reads_less_and_frees_the_same(spark, chain):
     assert "PartitionFilters" in plan and "version" in plan
 
 
+def test_store_keeps_a_chunk_once(spark, chain):
+    kept = store.Store(spark, sinks.fresh(spark, "store")).create(chain)
+    assert spark.read.parquet(f"{kept.path}/recipes").count() == chain.select("vm_id", "fp").distinct().count() < chain.count()
+    assert kept.recipes().exceptAll(chain).count() == chain.exceptAll(kept.recipes()).count() == 0
+    assert kept.recipes([3, 10]).exceptAll(chain.filter("version in (3, 10)")).count() == 0 and kept.recipes([3, 10]).count() == chain.filter("version in (3, 10)").count()
+
+
+def test_store_of_many_versions(spark):
+    listed = {"a": [1, 61, 62, 63], "b": [124], "c": [5]}
+    rows = [(7, fingerprint_of(c), False, 10, vs) for c, vs in listed.items()]
+    whole = spark.createDataFrame(rows, "vm_id long, fp string, hot boolean, chunk_bytes long, versions array<int>")
+    spread = whole.select("vm_id", F.explode("versions").alias("version"), "fp", "hot", "chunk_bytes")
+    for given_rows in (whole, spread):
+        kept = store.Store(spark, sinks.fresh(spark, "store")).create(given_rows)
+        assert kept.recipes().exceptAll(spread).count() == spread.exceptAll(kept.recipes()).count() == 0
+        assert {(r.fp, tuple(r.versions)) for r in kept.lives().collect()} == {(r[1], tuple(r[4])) for r in rows}
+        assert [(r.version, r.fp) for r in kept.recipes([62, 124, 200]).sort("version").collect()] == [(62, rows[0][1]), (124, rows[1][1])]
+
+
+def fingerprint_of(text):
+    return hashlib.sha1(text.encode()).hexdigest()
+
+
+@pytest.mark.parametrize("name", ["q_approx_delete", "q_approx_verdicts", "q_approx_delete_n", "q_observed_fp", "q_storage_accounting", "q_leak_per_vm", "q_table4", "q_deferred_accounting"])
+def test_no_chunk_and_no_bit_is_shuffled(spark, sf, name):
+    """Summaries come to the chunks as one value a VM; whether a chunk is dead is in its own row."""
+    plan = queries.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    dealt = [x for x in plan.split("\n") if "Exchange hashpartitioning" in x]
+    assert not [x for x in dealt if "fp#" in x]
+
+
 def test_fast_deletion_reads_victims_and_summaries_only(spark, sf, chain):
     kept = store.Store(spark, sinks.fresh(spark, "store")).create(chain.filter("version <= 9"))
     kept.summarise(chain.filter("version = 10"))  # a snapshot created later
